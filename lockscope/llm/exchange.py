@@ -144,3 +144,14 @@ def use_checkpoints(spark) -> None:
 
             named = tempfile.mkdtemp(prefix="checkpoints-")
         context.setCheckpointDir(named)
+
+
+def stored(df: DataFrame) -> DataFrame:
+    """df written as Parquet in the shared checkpoint folder and read again: its lineage ends there."""
+    import uuid
+
+    spark = df.sparkSession
+    use_checkpoints(spark)
+    path = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/stored-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
