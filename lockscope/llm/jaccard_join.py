@@ -7,9 +7,12 @@ pair, and linked sets share a signature. Thirds without elements say nothing; la
 few empty ones need not be filed under those, and a set with too many is filed under a further layout as well (see
 `Layout`), which keeps the join exact.
 
-Signatures meet in the task of their hash. Candidates are verified on whole sets. A group of many sets isn't expanded
-into pairs: its least member is compared with all others, then the next 2, 4, 8, ... members, but only with those that
-aren't in one component yet. So every link between different sets is either verified or within a component.
+Signatures meet in the task of their hash; sets with equal signatures form a group. Groups aren't expanded into pairs.
+In rounds, every set is compared on whole sets with one hub, the member of most groups in the groups it is in (of several
+the one it shares most groups with), as long as the two aren't in one component. Groups that are still divided then make
+up families, and each family is compared within: in pairs of blocks of bounded size, by matrix products that give back
+no more than one link for each set. So every link between different sets is either verified or within a component in the
+end, and no list of pairs outgrows the sets.
 """
 
 from __future__ import annotations
@@ -32,8 +35,10 @@ LAYOUTS = 8
 FLUSH_BYTES = 48 << 20
 
 _SETS = ("i8", "i4", "u8", "u8")  # key, size, two halves of the set's digest
-_SIGNED = ("u8", "i8", "i4")  # signature, key, size
-_META, _SIGNATURE, _PAIR, _GROUP, _COPY = 0, 1, 2, 3, 4
+_SIGNED = ("u8", "i8")  # signature, key
+_META, _SIGNATURE, _GROUP, _COPY = 0, 1, 2, 3
+HUB_ROUNDS = 2
+BLOCK = 1024  # sets that a task compares with as many others
 
 
 class Bands:
@@ -159,7 +164,7 @@ def _grouped(columns: list[np.ndarray]) -> tuple[list[np.ndarray], np.ndarray]:
 
 
 def _candidates(docs: DataFrame, width: int, percent: int, parts: int) -> DataFrame:
-    """Blobs: size and representative of every key; star pairs; groups of three or more."""
+    """Blobs: size and representative of every key; groups of equal signatures."""
     bands = Bands(percent)
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -170,10 +175,10 @@ def _candidates(docs: DataFrame, width: int, percent: int, parts: int) -> DataFr
 
         def flush() -> Iterator[pa.RecordBatch]:
             if signed:
-                sig, key, n = (np.concatenate(c) for c in zip(*signed, strict=True))
+                sig, key = (np.concatenate(c) for c in zip(*signed, strict=True))
                 order = np.argsort(key, kind="stable")
-                sig, key, n = sig[order], key[order], n[order]
-                yield X.scatter(X.part_of(sig, parts), [sig, key, n], _SIGNATURE)
+                sig, key = sig[order], key[order]
+                yield X.scatter(X.part_of(sig, parts), [sig, key], _SIGNATURE)
             if sets:
                 # of copies, the least goes on; the others point to it
                 columns, rep = _grouped([np.concatenate(c) for c in zip(*sets, strict=True)])
@@ -200,7 +205,7 @@ def _candidates(docs: DataFrame, width: int, percent: int, parts: int) -> DataFr
                         new[i] = True
                 keep = new[row]
                 sig, of = sign(row[keep], h[keep], np.where(new, sizes, 0), bands)
-                signed.append((sig, key[of], sizes[of].astype(np.int32)))
+                signed.append((sig, key[of]))
                 size += len(data)
                 if size >= FLUSH_BYTES:
                     yield from flush()
@@ -213,29 +218,21 @@ def _candidates(docs: DataFrame, width: int, percent: int, parts: int) -> DataFr
         yield X.scatter(np.zeros(len(key), dtype=np.int32), [key, n, rep], _META)
         key, n, rep = X.unpack_all(blobs.get(_COPY, []), ("i8", "i4", "i8"))
         yield X.scatter(np.zeros(len(key), dtype=np.int32), [key, n, rep], _COPY)
-        sig, key, n = X.unpack_all(blobs.get(_SIGNATURE, []), _SIGNED)
+        sig, key = X.unpack_all(blobs.get(_SIGNATURE, []), _SIGNED)
         order = np.lexsort((key, sig))
-        sig, key, n = sig[order], key[order], n[order]
-        new = np.ones(len(sig), dtype=bool)
-        new[1:] = sig[1:] != sig[:-1]
-        group = np.cumsum(new) - 1
-        count = np.bincount(group) if len(group) else np.zeros(0, dtype=np.int64)
-        first = np.flatnonzero(new)
-        other = ~new
-        fits = other & (100 * np.minimum(n, n[first[group]]) >= percent * np.maximum(n, n[first[group]])) if len(n) else other
-        pairs = np.unique(np.stack([key[first[group]][fits], key[fits]], axis=1), axis=0) if fits.any() else np.zeros((0, 2), dtype=np.int64)
-        yield X.scatter(np.zeros(len(pairs), dtype=np.int32), [pairs[:, 0], pairs[:, 1]], _PAIR)
-        # groups of more, one of those with equal members
-        many = np.flatnonzero(count > 2)
-        if len(many):
-            crowd = count[group] > 2
-            digest = np.add.reduceat(mix(key.astype(np.uint64) + U64(77)), first)
-            _, one = np.unique(digest[many], return_index=True)
-            chosen = np.zeros(len(count), dtype=bool)
-            chosen[many[one]] = True
-            take = crowd & chosen[group]
-            rank = np.arange(len(key)) - first[group]
-            yield X.scatter(np.zeros(int(take.sum()), dtype=np.int32), [digest[group][take].astype(np.int64), key[take], n[take], rank[take].astype(np.int32)], _GROUP)
+        sig, key = sig[order], key[order]
+        if not len(sig):
+            return
+        first = np.flatnonzero(np.r_[True, sig[1:] != sig[:-1]])
+        count = np.diff(np.r_[first, len(sig)])
+        # groups of equal members become one of more weight
+        digest = np.add.reduceat(mix(key.astype(np.uint64) + U64(77)), first)
+        many = np.flatnonzero(count > 1)
+        _, one, weight = np.unique(digest[many], return_index=True, return_counts=True)
+        chosen = many[one]
+        size = count[chosen]
+        at = np.repeat(first[chosen] - np.r_[0, np.cumsum(size)[:-1]], size) + np.arange(int(size.sum())) if len(chosen) else chosen
+        yield X.scatter(np.zeros(len(at), dtype=np.int32), [np.repeat(digest[chosen], size).astype(np.int64), key[at], np.repeat(weight, size).astype(np.int32)], _GROUP)
 
     return X.deal(docs.select("key", "text").mapInArrow(find, X.BLOBS), parts).mapInArrow(meet, X.BLOBS)
 
@@ -294,10 +291,8 @@ def components(edges: DataFrame) -> DataFrame:
             return labels
 
 
-def _relabel(labels: DataFrame | None, edges: DataFrame) -> DataFrame:
+def _relabel(labels: DataFrame, edges: DataFrame) -> DataFrame:
     """Labels after more edges between nodes."""
-    if labels is None:
-        return components(edges)
     of = lambda c: labels.select(F.col("node").alias(c), F.col("label").alias(f"{c}_label"))
     short = edges.join(of("a"), "a", "left").join(of("b"), "b", "left").select(F.coalesce("a_label", "a").alias("a"), F.coalesce("b_label", "b").alias("b"))
     new = components(short)
@@ -305,6 +300,95 @@ def _relabel(labels: DataFrame | None, edges: DataFrame) -> DataFrame:
     return old.unionByName(new.join(labels.select("node"), "node", "left_anti")).checkpoint()
 
 
+def _linked(groups: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(node, label) of all sets that links connect, from groups (group, key, weight, degree, n)."""
+    empty = groups.sparkSession.createDataFrame([], "node long, label long")
+    tried = groups.sparkSession.createDataFrame([], "a long, b long")
+    labels = empty
+
+    def divided() -> DataFrame:
+        """Members of groups with more than one label, with label and the group's hub."""
+        known = groups.join(labels.withColumnRenamed("node", "key"), "key", "left").withColumn("label", F.coalesce("label", "key"))
+        split = known.groupBy("group").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.max(F.struct("degree", (-F.col("key")).alias("late"), "key", "label", "n")).alias("hub"))
+        return known.join(split.where("lo <> hi").select("group", "hub"), "group")
+
+    near = 100 * F.least("n", "hub.n") >= percent * F.greatest("n", "hub.n")
+    for _ in range(HUB_ROUNDS):
+        votes = divided().where(near & (F.col("label") != F.col("hub.label"))).groupBy("key", F.col("hub.key").alias("other")).agg(F.sum("weight").alias("votes"))
+        votes = votes.select("key", "other", "votes", F.least("key", "other").alias("a"), F.greatest("key", "other").alias("b")).join(tried, ["a", "b"], "left_anti")
+        picked = votes.groupBy("key").agg(F.max(F.struct("votes", (-F.col("other")).alias("late"), "other")).alias("best"))
+        fresh = picked.select(F.least("key", "best.other").alias("a"), F.greatest("key", "best.other").alias("b")).distinct().checkpoint()
+        if not fresh.limit(1).count():
+            break
+        links = _verified(fresh, sets, percent).checkpoint()
+        tried = tried.unionByName(fresh)
+        if links.limit(1).count():
+            labels = _relabel(labels, links)
+    # what is still divided: families of sets that share groups, each compared within, block by block
+    known = divided().select("group", "key").checkpoint()
+    if not known.limit(1).count():
+        return labels
+    families = components(known.join(known.groupBy("group").agg(F.min("key").alias("b")), "group").select(F.col("key").alias("a"), "b").distinct())
+    blocks = families.groupBy("label").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
+    placed = families.join(blocks, "label").select(F.col("node").alias("key"), F.col("label").alias("family"), "blocks", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int").alias("block"))
+    placed = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    placed = placed.select("key", "family", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"))
+    links = placed.join(sets, "key").groupBy("family", "x", "y").applyInArrow(lambda table: _block_links(table, percent), "a long, b long").distinct().checkpoint()
+    return _relabel(labels, links) if links.limit(1).count() else labels
+
+
+def _block_links(table: pa.Table, percent: int) -> pa.Table:
+    """Links among the sets of a pair of blocks, as pairs of a set and the least of its component here: no more than sets.
+
+    Common elements are counted by products of 0/1 matrices over the frequent ones, some thousand columns at a time, and
+    pair by pair over those that few sets hold.
+    """
+    table = table.combine_chunks()
+    keys = table.column("key").to_numpy()
+    order = np.argsort(keys)
+    lists = table.column("elements").combine_chunks()
+    flat, bounds = lists.flatten().to_numpy(), lists.offsets.to_numpy() - lists.offsets[0].as_py()
+    sizes = np.diff(bounds)
+    _, element, times = np.unique(flat, return_inverse=True, return_counts=True)
+    row = np.repeat(np.arange(len(keys)), sizes)
+    n = len(keys)
+    common = np.zeros((n, n), dtype=np.float32)
+    rare = (times > 1) & (times <= 32)
+    at = np.flatnonzero(rare[element])
+    at = at[np.argsort(element[at], kind="stable")]
+    own, holder = element[at], row[at]
+    for step in range(1, 32):
+        same = np.flatnonzero(own[step:] == own[:-step])
+        if not len(same):
+            break
+        common += np.bincount(holder[same] * n + holder[same + step], minlength=n * n).reshape(n, n)
+    common += common.T
+    frequent = times > 32
+    at = np.flatnonzero(frequent[element])
+    number = np.cumsum(frequent) - 1
+    at = at[np.argsort(element[at], kind="stable")]
+    own, holder = number[element[at]], row[at]
+    for lo in range(0, int(frequent.sum()), 2048):
+        i, j = np.searchsorted(own, (lo, lo + 2048))
+        part = np.zeros((n, 2048), dtype=np.float32)
+        part[holder[i:j], own[i:j] - lo] = 1
+        common += part @ part.T
+    np.fill_diagonal(common, sizes)
+    united = sizes[:, None] + sizes[None, :] - common
+    linked = 100 * common >= percent * united
+    label = np.empty(n, dtype=np.int64)
+    label[order] = np.arange(n)
+    while True:
+        new = np.where(linked, label[None, :], n).min(axis=1)
+        new = np.minimum(label, new)
+        if (new == label).all():
+            break
+        label = new
+    least = keys[order][label]
+    apart = keys != least
+    return pa.table({"a": pa.array(keys[apart], type=pa.int64()), "b": pa.array(least[apart], type=pa.int64())})
+
+
 def link(docs: DataFrame, width: int = SHINGLE, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """A row for each input row: the id, n_shingles, component_id.
 
@@ -323,33 +407,12 @@ def link(docs: DataFrame, width: int = SHINGLE, percent: int = PERCENT, id_col:
     others = others.join(least.select(F.col("key").alias("near"), "rep"), "near").select("key", "n", "rep")
     meta = least.unionByName(others).dropDuplicates(["key"]).checkpoint()
     copies = meta.where("key <> rep").select("key", "rep")
-    pairs = _rows(found, _PAIR, ("i8", "i8"), "a long, b long")
-    groups = _rows(found, _GROUP, ("i8", "i8", "i4", "i4"), "group long, key long, n int, rank int")
-    to_rep = lambda df, c: df.join(copies.select(F.col("key").alias(c), "rep"), c, "left").withColumn(c, F.coalesce("rep", c)).drop("rep")
-    pairs = to_rep(to_rep(pairs, "a"), "b").where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().checkpoint()
-    groups = to_rep(groups.dropDuplicates(["group", "key"]), "key").checkpoint()
-    members = pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).unionByName(groups.select("key")).distinct()
-    sets = _sets_of(rows, members, width).dropDuplicates(["key"]).checkpoint()
-    labels = _relabel(None, _verified(pairs, sets, percent))
-    tried = pairs
-    first, last = 1, groups.agg(F.max("rank").alias("m")).first()["m"] or 0
-    while first <= last:
-        known = groups.join(labels.select(F.col("node").alias("key"), "label"), "key", "left").withColumn("label", F.coalesce("label", "key"))
-        split = known.groupBy("group").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("group")
-        known = known.join(split, "group").checkpoint()
-        hubs = known.where(F.col("rank").between(first, 2 * first)).select("group", F.col("key").alias("hub"), F.col("label").alias("hub_label"), F.col("n").alias("hub_n"), F.col("rank").alias("hub_rank"))
-        if not hubs.limit(1).count():
-            if not known.limit(1).count():
-                break
-            first = 2 * first + 1
-            continue
-        fresh = known.join(hubs, "group").where((F.col("rank") > F.col("hub_rank")) & (F.col("label") != F.col("hub_label")) & (100 * F.least("n", "hub_n") >= percent * F.greatest("n", "hub_n")))
-        fresh = fresh.select(F.least("key", "hub").alias("a"), F.greatest("key", "hub").alias("b")).distinct().join(tried, ["a", "b"], "left_anti").checkpoint()
-        more = _verified(fresh, sets, percent).checkpoint()
-        if more.limit(1).count():
-            labels = _relabel(labels, more)
-        tried = tried.unionByName(fresh)
-        first = 2 * first + 1
+    groups = _rows(found, _GROUP, ("i8", "i8", "i4"), "group long, key long, weight int")
+    groups = groups.join(copies, "key", "left").withColumn("key", F.coalesce("rep", "key")).groupBy("group", "key").agg(F.sum("weight").alias("weight"))
+    degrees = groups.groupBy("key").agg(F.sum("weight").alias("degree"))
+    groups = groups.join(degrees, "key").join(meta.select("key", "n"), "key").checkpoint()
+    sets = _sets_of(rows, groups.select("key").distinct(), width).dropDuplicates(["key"]).repartition(parts, "key").checkpoint()
+    labels = _linked(groups, sets, percent)
     result = meta.join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left").select("key", F.col("n").cast("long").alias("n_shingles"), F.coalesce("label", "rep").alias("component"))
     ids = rows.select("key", "id")
     names = ids.dropDuplicates(["key"]).select(F.col("key").alias("component"), F.col("id").alias("component_id"))
