@@ -226,9 +226,10 @@ def fit(texts: list[str], seed: int = 7, precision: float = PRECISION) -> Detect
 
 
 def train(docs: DataFrame, train_rows: int = TRAIN_ROWS, id_col: str = "doc_id", text_col: str = "text") -> Detector:
-    """Fit on at most train_rows rows with a digit or an at sign, those of least id hash."""
-    some = docs.where(F.col(text_col).rlike("[0-9@]")).select(F.xxhash64(F.col(id_col), F.lit(2)).alias("h"), F.col(text_col).cast("string").alias("text"))
-    return fit([r["text"] for r in some.orderBy("h", "text").limit(train_rows).collect()])
+    """Fit on about train_rows rows with a digit or an at sign, chosen by a hash of the id."""
+    some = docs.where(F.col(text_col).rlike("[0-9@]")).select(F.pmod(F.xxhash64(F.col(id_col), F.lit(2)), F.lit(1 << 30)).alias("h"), F.col(text_col).cast("string").alias("text"))
+    share = min(1.0, train_rows / max(1, some.count()))
+    return fit([r["text"] for r in some.where(F.col("h") < int(share * (1 << 30))).collect()])
 
 
 def _joined(spans: list[tuple[str, int, int]]) -> str:
