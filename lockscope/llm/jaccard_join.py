@@ -275,16 +275,17 @@ def components(edges: DataFrame) -> DataFrame:
     """(node, label): the least node that edges (a, b) connect each node with.
 
     Least labels of neighbours, then labels of labels, until nothing changes: logarithmically many rounds on most
-    graphs, each checkpointed. Nodes without edges are left out.
+    graphs, each written and read again: a checkpoint keeps the planner's size estimates, whose product over the joins
+    of every round outgrows the driver. Nodes without edges are left out.
     """
     edges = edges.where("a <> b")
-    edges = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct().checkpoint()
-    labels = edges.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("m")).select("node", F.least("node", "m").alias("label")).checkpoint()
+    edges = X.stored(edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
+    labels = X.stored(edges.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("m")).select("node", F.least("node", "m").alias("label")))
     while True:
         near = edges.join(labels.select(F.col("node").alias("b"), "label"), "b").groupBy(F.col("a").alias("node")).agg(F.min("label").alias("near"))
         step = labels.join(near, "node").select("node", F.least("label", "near").alias("next"), "label")
         jump = labels.select(F.col("node").alias("next"), F.col("label").alias("far"))
-        step = step.join(jump, "next", "left").select("node", F.least("next", F.coalesce("far", "next")).alias("next"), "label").checkpoint()
+        step = X.stored(step.join(jump, "next", "left").select("node", F.least("next", F.coalesce("far", "next")).alias("next"), "label"))
         changed = step.where("next <> label").limit(1).count()
         labels = step.select("node", F.col("next").alias("label"))
         if not changed:
@@ -297,7 +298,7 @@ def _relabel(labels: DataFrame, edges: DataFrame) -> DataFrame:
     short = edges.join(of("a"), "a", "left").join(of("b"), "b", "left").select(F.coalesce("a_label", "a").alias("a"), F.coalesce("b_label", "b").alias("b"))
     new = components(short)
     old = labels.join(new.select(F.col("node").alias("label"), F.col("label").alias("up")), "label", "left").select("node", F.coalesce("up", "label").alias("label"))
-    return old.unionByName(new.join(labels.select("node"), "node", "left_anti")).checkpoint()
+    return X.stored(old.unionByName(new.join(labels.select("node"), "node", "left_anti")))
 
 
 def _linked(groups: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -317,15 +318,15 @@ def _linked(groups: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
         votes = divided().where(near & (F.col("label") != F.col("hub.label"))).groupBy("key", F.col("hub.key").alias("other")).agg(F.sum("weight").alias("votes"))
         votes = votes.select("key", "other", "votes", F.least("key", "other").alias("a"), F.greatest("key", "other").alias("b")).join(tried, ["a", "b"], "left_anti")
         picked = votes.groupBy("key").agg(F.max(F.struct("votes", (-F.col("other")).alias("late"), "other")).alias("best"))
-        fresh = picked.select(F.least("key", "best.other").alias("a"), F.greatest("key", "best.other").alias("b")).distinct().checkpoint()
+        fresh = X.stored(picked.select(F.least("key", "best.other").alias("a"), F.greatest("key", "best.other").alias("b")).distinct())
         if not fresh.limit(1).count():
             break
-        links = _verified(fresh, sets, percent).checkpoint()
+        links = X.stored(_verified(fresh, sets, percent))
         tried = tried.unionByName(fresh)
         if links.limit(1).count():
             labels = _relabel(labels, links)
     # what is still divided: families of sets that share groups, each compared within, block by block
-    known = divided().select("group", "key").checkpoint()
+    known = X.stored(divided().select("group", "key"))
     if not known.limit(1).count():
         return labels
     families = components(known.join(known.groupBy("group").agg(F.min("key").alias("b")), "group").select(F.col("key").alias("a"), "b").distinct())
@@ -333,7 +334,7 @@ def _linked(groups: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     placed = families.join(blocks, "label").select(F.col("node").alias("key"), F.col("label").alias("family"), "blocks", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int").alias("block"))
     placed = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     placed = placed.select("key", "family", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"))
-    links = placed.join(sets, "key").groupBy("family", "x", "y").applyInArrow(lambda table: _block_links(table, percent), "a long, b long").distinct().checkpoint()
+    links = X.stored(placed.join(sets, "key").groupBy("family", "x", "y").applyInArrow(lambda table: _block_links(table, percent), "a long, b long").distinct())
     return _relabel(labels, links) if links.limit(1).count() else labels
 
 
@@ -405,12 +406,12 @@ def link(docs: DataFrame, width: int = SHINGLE, percent: int = PERCENT, id_col:
     least = _rows(found, _META, ("i8", "i4", "i8"), "key long, n int, rep long")
     others = _rows(found, _COPY, ("i8", "i4", "i8"), "key long, n int, near long")
     others = others.join(least.select(F.col("key").alias("near"), "rep"), "near").select("key", "n", "rep")
-    meta = least.unionByName(others).dropDuplicates(["key"]).checkpoint()
+    meta = X.stored(least.unionByName(others).dropDuplicates(["key"]))
     copies = meta.where("key <> rep").select("key", "rep")
     groups = _rows(found, _GROUP, ("i8", "i8", "i4"), "group long, key long, weight int")
     groups = groups.join(copies, "key", "left").withColumn("key", F.coalesce("rep", "key")).groupBy("group", "key").agg(F.sum("weight").alias("weight"))
     degrees = groups.groupBy("key").agg(F.sum("weight").alias("degree"))
-    groups = groups.join(degrees, "key").join(meta.select("key", "n"), "key").checkpoint()
+    groups = X.stored(groups.join(degrees, "key").join(meta.select("key", "n"), "key"))
     sets = _sets_of(rows, groups.select("key").distinct(), width).dropDuplicates(["key"]).repartition(parts, "key").checkpoint()
     labels = _linked(groups, sets, percent)
     result = meta.join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left").select("key", F.col("n").cast("long").alias("n_shingles"), F.coalesce("label", "rep").alias("component"))
