@@ -21,7 +21,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from lockscope.llm import exchange as X
@@ -38,6 +38,7 @@ _SETS = ("i8", "i4", "u8", "u8")  # key, size, two halves of the set's digest
 _SIGNED = ("u8", "i8")  # signature, key
 _META, _SIGNATURE, _GROUP, _COPY = 0, 1, 2, 3
 HUB_ROUNDS = 2
+MARKS = 1 << 24  # bits that sift texts by key
 BLOCK = 1024  # sets that a task compares with as many others
 
 
@@ -250,8 +251,27 @@ def _rows(blobs: DataFrame, kind: int, types: tuple[str, ...], schema: str) -> D
     return blobs.where(F.col("kind") == kind).mapInArrow(run, schema)
 
 
+def _marks(keys: DataFrame) -> np.ndarray:
+    """A bit for each remainder that some key leaves: 2 MB, whatever the number of keys."""
+    bit = F.pmod("key", F.lit(MARKS))
+    rows = keys.groupBy(F.shiftright(bit, 5).alias("word")).agg(F.bit_or(F.expr(f"shiftleft(1L, int(pmod(key, {MARKS}L) & 31))")).alias("bits")).toArrow()
+    out = np.zeros(MARKS >> 5, dtype=np.uint32)
+    out[rows.column("word").to_numpy()] = rows.column("bits").to_numpy().astype(np.uint32)
+    return out
+
+
 def _sets_of(docs: DataFrame, keys: DataFrame, width: int) -> DataFrame:
-    """(key, elements) of the documents named."""
+    """(key, elements) of the documents named.
+
+    Texts whose key can't be among those named, by its mark, don't reach the shuffle. Marks are of fixed size: they
+    spare less the more keys there are, and the join decides in any case.
+    """
+    marks = docs.sparkSession.sparkContext.broadcast(_marks(keys))
+
+    def sift(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            bit = b.column("key").to_numpy() % MARKS
+            yield b.filter(pa.array((marks.value[bit >> 5] >> (bit & 31).astype(np.uint32)) & 1 == 1))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -260,7 +280,8 @@ def _sets_of(docs: DataFrame, keys: DataFrame, width: int) -> DataFrame:
                 elements = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(sizes)].astype(np.int32)), pa.array(h.view(np.int64)))
                 yield pa.record_batch([b.column("key")[rows], elements], names=["key", "elements"])
 
-    return docs.select("key", "text").join(keys.hint("shuffle_hash"), "key", "left_semi").mapInArrow(run, "key long, elements array<long>")
+    some = docs.select("key", "text").mapInArrow(sift, "key long, text string")
+    return some.join(keys.hint("shuffle_hash"), "key", "left_semi").mapInArrow(run, "key long, elements array<long>")
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -271,25 +292,33 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return pairs.join(right, "b").join(left, "a").where(100 * both >= percent * (F.size("x") + F.size("y") - both)).select("a", "b")
 
 
+def _ordered(a: str, b: str) -> list[Column]:
+    """Two nodes as a, b in the order of their hashes."""
+    swap = F.struct(F.xxhash64(a), a) > F.struct(F.xxhash64(b), b)
+    return [F.when(swap, F.col(b)).otherwise(F.col(a)).alias("a"), F.when(swap, F.col(a)).otherwise(F.col(b)).alias("b")]
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(node, label): the least node that edges (a, b) connect each node with.
 
-    Least labels of neighbours, then labels of labels, until nothing changes: logarithmically many rounds on most
-    graphs, each written and read again: a checkpoint keeps the planner's size estimates, whose product over the joins
-    of every round outgrows the driver. Nodes without edges are left out.
+    In rounds, every node goes over to its neighbour of least hash, if that is less than its own; edges follow, and
+    those within a node and repeated ones vanish, so that each round joins fewer. With the last edge, all nodes of a
+    component have come to one. Rounds are written and read again: a checkpoint keeps the planner's size estimates,
+    whose product over the joins of all rounds outgrows the driver. Nodes without edges are left out.
     """
-    edges = edges.where("a <> b")
-    edges = X.stored(edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
-    labels = X.stored(edges.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("m")).select("node", F.least("node", "m").alias("label")))
-    while True:
-        near = edges.join(labels.select(F.col("node").alias("b"), "label"), "b").groupBy(F.col("a").alias("node")).agg(F.min("label").alias("near"))
-        step = labels.join(near, "node").select("node", F.least("label", "near").alias("next"), "label")
-        jump = labels.select(F.col("node").alias("next"), F.col("label").alias("far"))
-        step = X.stored(step.join(jump, "next", "left").select("node", F.least("next", F.coalesce("far", "next")).alias("next"), "label"))
-        changed = step.where("next <> label").limit(1).count()
-        labels = step.select("node", F.col("next").alias("label"))
-        if not changed:
-            return labels
+    edges = X.stored(edges.where("a <> b").select(*_ordered("a", "b")).distinct())
+    places = None
+    while places is None or edges.limit(1).count():
+        ends = edges.select(F.col("b").alias("node"), F.col("a").alias("to")).unionByName(edges.select(F.col("a").alias("node"), F.col("a").alias("to")))
+        moves = X.stored(ends.groupBy("node").agg(F.min(F.struct(F.xxhash64("to").alias("h"), "to")).alias("least")).select("node", F.col("least.to").alias("to")))
+        if places is None:
+            places = moves.select("node", F.col("to").alias("place"))
+        else:
+            places = X.stored(places.join(moves.withColumnRenamed("node", "place"), "place", "left").select("node", F.coalesce("to", "place").alias("place")))
+        for c in ("a", "b"):
+            edges = edges.join(moves.select(F.col("node").alias(c), F.col("to").alias(f"{c}_to")), c)
+        edges = X.stored(edges.where("a_to <> b_to").select(*_ordered("a_to", "b_to")).distinct())
+    return places.join(places.groupBy("place").agg(F.min("node").alias("label")), "place").select("node", "label")
 
 
 def _relabel(labels: DataFrame, edges: DataFrame) -> DataFrame:
