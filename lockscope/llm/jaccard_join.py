@@ -39,6 +39,7 @@ _SIGNED = ("u8", "i8")  # signature, key
 _META, _SIGNATURE, _GROUP, _COPY = 0, 1, 2, 3
 HUB_ROUNDS = 2
 MARKS = 1 << 24  # bits that sift texts by key
+STRIP = 512  # elements of one matrix product
 BLOCK = 1024  # sets that a task compares with as many others
 
 
@@ -391,26 +392,30 @@ def _block_links(table: pa.Table, percent: int) -> pa.Table:
         same = np.flatnonzero(own[step:] == own[:-step])
         if not len(same):
             break
-        common += np.bincount(holder[same] * n + holder[same + step], minlength=n * n).reshape(n, n)
-    common += common.T
+        cell, met = np.unique(holder[same] * n + holder[same + step], return_counts=True)
+        common.reshape(-1)[cell] += met
+    for i in range(n):
+        common[i, i:] += common[i:, i]
+        common[i:, i] = common[i, i:]
     frequent = times > 32
     at = np.flatnonzero(frequent[element])
     number = np.cumsum(frequent) - 1
     at = at[np.argsort(element[at], kind="stable")]
     own, holder = number[element[at]], row[at]
-    for lo in range(0, int(frequent.sum()), 2048):
-        i, j = np.searchsorted(own, (lo, lo + 2048))
-        part = np.zeros((n, 2048), dtype=np.float32)
+    for lo in range(0, int(frequent.sum()), STRIP):
+        i, j = np.searchsorted(own, (lo, lo + STRIP))
+        part = np.zeros((n, STRIP), dtype=np.float32)
         part[holder[i:j], own[i:j] - lo] = 1
         common += part @ part.T
     np.fill_diagonal(common, sizes)
-    united = sizes[:, None] + sizes[None, :] - common
-    linked = 100 * common >= percent * united
+    linked = np.empty((n, n), dtype=bool)
+    for i in range(n):
+        linked[i] = 100 * common[i].astype(np.int64) >= percent * (sizes[i] + sizes - common[i].astype(np.int64))
+    del common
     label = np.empty(n, dtype=np.int64)
     label[order] = np.arange(n)
     while True:
-        new = np.where(linked, label[None, :], n).min(axis=1)
-        new = np.minimum(label, new)
+        new = np.array([label[linked[i]].min(initial=label[i]) for i in range(n)], dtype=np.int64)
         if (new == label).all():
             break
         label = new
