@@ -54,10 +54,13 @@ def predecessor(missing: DataFrame, keys: DataFrame, key: str, width: int) -> Da
 
 
 def merge_intervals(df: DataFrame, by: Sequence[str], lo: str, hi: str) -> DataFrame:
-    """Union of overlapping or touching intervals of each `by`: (by, lo, hi)."""
+    """Union of overlapping or touching intervals of each `by`: (by, lo, hi).
+
+    Islands are counted by range, not by row: repeated intervals must fall into one, whichever of them comes first.
+    """
     w = Window.partitionBy(*by).orderBy(lo, hi)
     reach = F.max(hi).over(w.rowsBetween(Window.unboundedPreceding, -1))
-    island = F.sum(F.coalesce((F.col(lo) > F.col("_reach")).cast("int"), F.lit(1))).over(w.rowsBetween(Window.unboundedPreceding, 0))
+    island = F.sum(F.coalesce((F.col(lo) > F.col("_reach")).cast("int"), F.lit(1))).over(w.rangeBetween(Window.unboundedPreceding, Window.currentRow))
     return df.withColumn("_reach", reach).withColumn("_island", island).groupBy(*by, "_island").agg(F.min(lo).alias(lo), F.max(hi).alias(hi)).drop("_island")
 
 

@@ -49,3 +49,42 @@ def test_asof_and_intervals(spark):
     assert sorted(map(tuple, merge_intervals(spans, ["k"], "lo", "hi").collect())) == [("a", 1, 5), ("a", 7, 8)]
     points = spark.createDataFrame([("a", 3), ("a", 6), ("a", 8)], "k string, p int")
     assert sorted(r["p"] for r in range_join(points, spans, ["k"], "p", "lo", "hi", 2).collect()) == [3, 3, 8]
+
+
+def test_mixed_order_counts(spark):
+    from lockscope.plans import orm
+
+    assert orm.mixed_order_pairs(spark, FOLDER, False).count() == 41
+    assert orm.mixed_order_pairs(spark, FOLDER, True).count() == 56
+
+
+def test_simulator(spark):
+    from lockscope.plans import simulate
+
+    opposite = [[(1, "X"), (2, "X")], [(2, "X"), (1, "X")]]
+    assert simulate.run(opposite, 2, "detect", 50)[1] > 0
+    assert simulate.run([sorted(s) for s in opposite], 2, "detect", 50)[1] == 0
+    rows = {(r["config"], r["policy"], r["clients"]): r for r in simulate.client_scaling(spark, FOLDER).collect()}
+    for clients in (8, 32, 128):
+        for kind in ("row order", "upgrade"):
+            assert rows[f"{kind}, not fixed", "detect", clients]["aborts"] > 0
+            assert rows[f"{kind}, fixed", "detect", clients]["aborts"] == 0
+    assert all(r["commits"] > 0 for r in rows.values() if r["clients"] == 1)
+
+
+def test_streams(spark, tmp_path):
+    from lockscope import streaming
+
+    schema = spark.read.parquet(f"{FOLDER}/events.parquet")
+    schema.unionByName(schema).write.parquet(str(tmp_path / "in"))
+    stream = streaming.once(streaming.shaped(spark.readStream.schema(streaming.EVENTS).parquet(str(tmp_path / "in"))).withWatermark("ts", "1 hour"))
+    run = stream.writeStream.foreachBatch(streaming.replayable(str(tmp_path / "out"))).option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+    run.awaitTermination()
+    got = spark.read.parquet(str(tmp_path / "out"))
+    assert got.count() == streaming.shaped(schema).count()
+    want = {tuple(r) for r in streaming.contention(streaming.shaped(schema), "6 hours").collect()}
+    run = streaming.contention(streaming.requests(spark, FOLDER), "6 hours").writeStream.format("memory").queryName("windows").outputMode("append").trigger(availableNow=True).start()
+    run.awaitTermination()
+    done = {tuple(r) for r in spark.sql("select * from windows").collect()}
+    assert done <= want and len(done) >= len(want) - 2
+    assert streaming.sessions(streaming.shaped(schema)).count() > 0
