@@ -446,7 +446,7 @@ def link(docs: DataFrame, width: int = SHINGLE, percent: int = PERCENT, id_col:
     groups = groups.join(copies, "key", "left").withColumn("key", F.coalesce("rep", "key")).groupBy("group", "key").agg(F.sum("weight").alias("weight"))
     degrees = groups.groupBy("key").agg(F.sum("weight").alias("degree"))
     groups = X.stored(groups.join(degrees, "key").join(meta.select("key", "n"), "key"))
-    sets = _sets_of(rows, groups.select("key").distinct(), width).dropDuplicates(["key"]).repartition(parts, "key").checkpoint()
+    sets = _sets_of(rows, groups.select("key").distinct(), width).dropDuplicates(["key"]).checkpoint()
     labels = _linked(groups, sets, percent)
     result = meta.join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left").select("key", F.col("n").cast("long").alias("n_shingles"), F.coalesce("label", "rep").alias("component"))
     ids = rows.select("key", "id")
