@@ -19,20 +19,30 @@ def sessionize(df: DataFrame, by: str, ts: str, tie: str, gap_seconds: int) -> D
     return df.withColumn("_fresh", fresh).withColumn("session", F.sum("_fresh").over(order.rowsBetween(Window.unboundedPreceding, 0))).drop("_fresh")
 
 
-def asof_join(left: DataFrame, right: DataFrame, by: Sequence[str], left_ts: str, right_ts: str, values: Sequence[str], strict: bool = False) -> DataFrame:
-    """Every left row with the values of the last right row at or before it (before it, if strict); null where none is.
+def asof_join(left: DataFrame, right: DataFrame, by: Sequence[str], left_ts: str, right_ts: str, values: Sequence[str], strict: bool = False, direction: str = "backward") -> DataFrame:
+    """Every left row with the values of the last right row at or before it; null where none is.
 
-    A union and one window over both sides: one shuffle, no pair is formed.
+    direction: `forward` takes the first right row at or after it, `nearest` the closer of both, the earlier one at equal
+    distance. strict leaves out equal times. A union and windows over both sides: one shuffle, no pair is formed.
     """
     tag = F.lit(1 if strict else 0)
-    row = F.struct(*values)
+    row = F.struct(F.col(right_ts).alias("_at"), *values)
     blank = F.lit(None).cast(right.select(row.alias("r")).schema["r"].dataType)
     keep = [c for c in left.columns if c not in (*by, left_ts)]
     both = left.select(*by, F.col(left_ts).alias("_ts"), (1 - tag).alias("_side"), F.lit(True).alias("_left"), F.struct(*keep).alias("_kept") if keep else F.lit(None).alias("_kept"), blank.alias("_row"))
     kept_type = both.schema["_kept"].dataType
     both = both.unionByName(right.select(*by, F.col(right_ts).alias("_ts"), tag.alias("_side"), F.lit(False).alias("_left"), F.lit(None).cast(kept_type).alias("_kept"), row.alias("_row")))
-    w = Window.partitionBy(*by).orderBy("_ts", "_side").rowsBetween(Window.unboundedPreceding, 0)
-    found = both.withColumn("_row", F.last("_row", ignorenulls=True).over(w)).where("_left")
+    latest = lambda order: F.last("_row", ignorenulls=True).over(Window.partitionBy(*by).orderBy(order, "_side").rowsBetween(Window.unboundedPreceding, 0))
+    before, after = latest(F.asc("_ts")), latest(F.desc("_ts"))
+    if direction == "nearest":
+        micros = "timestamp" in both.schema["_ts"].dataType.typeName()
+        num = (lambda c: F.unix_micros(c.cast("timestamp"))) if micros else (lambda c: c)
+        both = both.withColumn("_before", before).withColumn("_after", after)
+        closer = F.col("_before").isNull() | (num(F.col("_after._at")) - num(F.col("_ts")) < num(F.col("_ts")) - num(F.col("_before._at")))
+        both = both.withColumn("_row", F.when(F.col("_after").isNotNull() & closer, F.col("_after")).otherwise(F.col("_before")))
+    else:
+        both = both.withColumn("_row", {"backward": before, "forward": after}[direction])
+    found = both.where("_left")
     return found.select(*by, F.col("_ts").alias(left_ts), *(F.col(f"_kept.{c}").alias(c) for c in keep), *(F.col(f"_row.{v}").alias(v) for v in values))
 
 

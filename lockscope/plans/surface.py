@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from functools import partial
+
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lockscope.operators import asof_join, merge_intervals, range_join, sessionize, top_k
@@ -10,12 +12,28 @@ from lockscope.plans import orm, workloads as W
 from lockscope.sources import read_table
 
 
-def asof_backward(spark: SparkSession, folder: str) -> DataFrame:
-    """Each purchase with the last view of the same user at or before it."""
+def asof(spark: SparkSession, folder: str, direction: str) -> DataFrame:
+    """Each purchase with a view of the same user: the last at or before it, the first at or after it, or the closer one."""
     e = read_table(spark, folder, "events", "event_id", "ts", "user_id", "event_type")
     buys = e.where("event_type = 'purchase'").select("user_id", "ts", "event_id")
     views = e.where("event_type = 'view'").select("user_id", F.col("ts").alias("seen"), F.col("event_id").alias("view_id"))
-    return asof_join(buys, views, ["user_id"], "ts", "seen", ["view_id"]).select("event_id", "view_id")
+    return asof_join(buys, views, ["user_id"], "ts", "seen", ["view_id"], direction=direction).select("event_id", "view_id")
+
+
+def user_maps(spark: SparkSession, folder: str, least: int = 5) -> DataFrame:
+    """Of each user's map from event type to count: its size, the keys counted often enough, and their sum."""
+    e = read_table(spark, folder, "events", "user_id", "event_type").groupBy("user_id", "event_type").agg(F.count("*").alias("n"))
+    kinds = e.groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("m"))
+    often = F.map_filter("m", lambda _, n: n >= least)
+    total = F.aggregate(F.map_values(often), F.lit(0).cast("long"), lambda a, n: a + n)
+    return kinds.select("user_id", F.size("m").cast("long").alias("n_kinds"), F.array_join(F.sort_array(F.map_keys(often)), ",").alias("often"), total.alias("total"))
+
+
+def customers_and_orders(spark: SparkSession, folder: str) -> DataFrame:
+    """Even-numbered nations' customers against customers with orders, neither side lost."""
+    c = read_table(spark, folder, "customer", "c_custkey", "c_nationkey").where("c_nationkey % 2 = 0").select(F.col("c_custkey").alias("k"), F.lit(True).alias("known"))
+    o = read_table(spark, folder, "orders", "o_custkey").groupBy(F.col("o_custkey").alias("k")).agg(F.count("*").alias("n_orders"))
+    return c.join(o, "k", "full")
 
 
 def keys_in_ranges(spark: SparkSession, folder: str) -> DataFrame:
@@ -134,6 +152,7 @@ SELECT DISTINCT u.a, u.b FROM m u JOIN m v ON u.a = v.a AND u.b = v.b AND u.l <
 
 def table(sql: dict[str, str]) -> dict:
     """name -> (query, SQL); sql names the building blocks of the catalogue."""
+    asof_sides = "WITH b AS (SELECT * FROM events WHERE event_type = 'purchase'), v AS (SELECT * FROM events WHERE event_type = 'view')"
     t, access = f"WITH {sql['TXN']}", f"WITH {sql['ACCESS']}"
     slot = "CAST(floor(epoch_us(ts) / ({s} * 3600000000)) AS BIGINT)"
     return {
@@ -143,7 +162,13 @@ def table(sql: dict[str, str]) -> dict:
         "w06b_program_order_pairs": (lambda s, d: orm.mixed_order_pairs(s, d, False), t + MIXED.format(late="")),
         "w06b_flush_order_pairs": (lambda s, d: orm.mixed_order_pairs(s, d, True), t + MIXED.format(late="mode = 'X',")),
         "m06_txn_lifecycle": (orm.lifecycle, f"{t} SELECT txn, min(ts) AS begin_ts, max(ts) AS end_ts, count(*) AS n_statements FROM t GROUP BY 1"),
-        "op_asof_backward": (asof_backward, "SELECT b.event_id, v.event_id AS view_id FROM (SELECT * FROM events WHERE event_type = 'purchase') b ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'view') v ON b.user_id = v.user_id AND b.ts >= v.ts"),
+        "op_asof_backward": (partial(asof, direction="backward"), "SELECT b.event_id, v.event_id AS view_id FROM (SELECT * FROM events WHERE event_type = 'purchase') b ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'view') v ON b.user_id = v.user_id AND b.ts >= v.ts"),
+        "op_asof_forward": (partial(asof, direction="forward"), f"{asof_sides} SELECT b.event_id, v.event_id AS view_id FROM b ASOF LEFT JOIN v ON b.user_id = v.user_id AND b.ts <= v.ts"),
+        "op_asof_nearest": (partial(asof, direction="nearest"), f"""{asof_sides}, x AS (SELECT b.event_id, v.event_id AS view_id, b.ts - v.ts AS far FROM b ASOF LEFT JOIN v ON b.user_id = v.user_id AND b.ts >= v.ts),
+ y AS (SELECT b.event_id, v.event_id AS view_id, v.ts - b.ts AS far FROM b ASOF LEFT JOIN v ON b.user_id = v.user_id AND b.ts <= v.ts)
+ SELECT event_id, CASE WHEN y.view_id IS NOT NULL AND (x.view_id IS NULL OR y.far < x.far) THEN y.view_id ELSE x.view_id END AS view_id FROM x JOIN y USING (event_id)"""),
+        "op_map_fn": (user_maps, "SELECT user_id, count(*) AS n_kinds, coalesce(string_agg(event_type, ',' ORDER BY event_type) FILTER (n >= 5), '') AS often, CAST(coalesce(sum(n) FILTER (n >= 5), 0) AS BIGINT) AS total FROM (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY 1, 2) GROUP BY 1"),
+        "op_full_outer": (customers_and_orders, "SELECT coalesce(c.k, o.k) AS k, known, n_orders FROM (SELECT c_custkey AS k, true AS known FROM customer WHERE c_nationkey % 2 = 0) c FULL JOIN (SELECT o_custkey AS k, count(*) AS n_orders FROM orders GROUP BY 1) o ON c.k = o.k"),
         "op_range_join": (keys_in_ranges, "SELECT p.p_brand, count(*) AS n FROM part p JOIN (SELECT DISTINCT p_brand, p_size FROM part WHERE p_size % 3 = 0) s ON p.p_brand = s.p_brand AND p.p_size BETWEEN s.p_size - 1 AND s.p_size + 1 GROUP BY 1"),
         "op_islands": (islands, """WITH s AS (SELECT p_brand, p_size AS lo, p_size + 2 AS hi FROM part WHERE p_size % 4 < 2), r AS (SELECT *, max(hi) OVER (PARTITION BY p_brand ORDER BY lo, hi ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS reach FROM s),
  i AS (SELECT *, sum(CASE WHEN reach IS NULL OR lo > reach THEN 1 ELSE 0 END) OVER (PARTITION BY p_brand ORDER BY lo, hi RANGE UNBOUNDED PRECEDING) AS n FROM r) SELECT p_brand, min(lo) AS lo, max(hi) AS hi FROM i GROUP BY p_brand, n"""),
