@@ -69,8 +69,8 @@ def _scoped(atom: Atom, scope: str) -> Atom:
     return atom._replace(left=f"{scope}.{atom.left}", right=None if atom.right is None else f"{scope}.{atom.right}")
 
 
-def fine(cycle: tuple[int, int, int, int], traces: tuple[Trace, Trace], indexes: list[Index], use_path: bool = True, **options) -> tuple[str, dict]:
-    """Verdict and witness of a coarse cycle (hold_a, wait_a, hold_b, wait_b) between two instances, named 1 and 2."""
+def formula(cycle: tuple[int, int, int, int], traces: tuple[Trace, Trace], indexes: list[Index], use_path: bool = True, **options) -> list[list[list[Atom]]] | None:
+    """And-list of or-lists that a coarse cycle needs, between two instances named 1 and 2; None if some edge can't conflict."""
     hold_a, wait_a, hold_b, wait_b = cycle
     clauses: list[list[list[Atom]]] = []
     for n, (sa, sb) in enumerate(((wait_a, hold_b), (hold_a, wait_b))):
@@ -81,9 +81,15 @@ def fine(cycle: tuple[int, int, int, int], traces: tuple[Trace, Trace], indexes:
                 if w.target:
                     options_ += conflict_condition(r, w, table, indexes, scopes, f"r{n}", **options)
         if not options_:
-            return "unsat", {}
+            return None
         clauses.append(options_)
     if use_path:
         for scope, trace, last in (("1", traces[0], wait_a), ("2", traces[1], wait_b)):
             clauses += [[[_scoped(atom, scope)]] for before, atom in trace.conditions if before <= last]
-    return solve(clauses)
+    return clauses
+
+
+def fine(cycle: tuple[int, int, int, int], traces: tuple[Trace, Trace], indexes: list[Index], use_path: bool = True, **options) -> tuple[str, dict]:
+    """Verdict and witness of a coarse cycle (hold_a, wait_a, hold_b, wait_b)."""
+    clauses = formula(cycle, traces, indexes, use_path, **options)
+    return ("unsat", {}) if clauses is None else solve(clauses)
