@@ -81,6 +81,18 @@ def test_empty_and_repeated(spark):
     assert sorted(r[2] for r in collected(jaccard_join.link(twice)) if r[2] is not None) == [1, 1, 1, 2]
 
 
+def test_suffix_array_repeated_rows_count_once(spark):
+    rng = random.Random(11)
+    word = lambda n: "".join(rng.choice("abcdefghij ") for _ in range(n))
+    alone, shared, inner = word(1000), word(400), word(150)
+    once = [(1, alone), (2, word(300) + shared), (3, word(77) + shared[50:350] + word(90)), (4, inner + word(200) + inner), (5, alone[200:500])]
+    want = sorted(R.byte_dedup(once), key=repr)
+    assert [r[2] for r in want][:2] == [0, 0] and all(r[2] >= 150 for r in want[2:])
+    for copies in (2, 3):
+        got = collected(suffix_dedup.deduplicate(spark.createDataFrame(once * copies, "doc_id long, text string").repartition(copies + 1)))
+        assert got == sorted(want * copies, key=repr)
+
+
 def test_maximal_repeats_brute_force():
     rng = random.Random(2)
     for _ in range(60):
