@@ -9,6 +9,8 @@ from lockscope.llm import decontaminate, exchange, jaccard_join, language, packi
 
 #: A document stays if its language is likelier than all others together.
 LEAST_SCORE = 0.5
+#: Documents are near copies if the Jaccard similarity of their word shingles of this width is at least this percentage.
+NEAR_WIDTH, NEAR_PERCENT = 5, 80
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -19,7 +21,7 @@ def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def one_of_similar(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each component of similar documents, the one of least id stays."""
-    first = jaccard_join.link(docs).where("doc_id <=> component_id").select("doc_id").distinct()
+    first = jaccard_join.link(docs, width=NEAR_WIDTH, percent=NEAR_PERCENT).where("doc_id <=> component_id").select("doc_id").distinct()
     return docs.join(first, docs["doc_id"].eqNullSafe(first["doc_id"]), "left_semi")
 
 

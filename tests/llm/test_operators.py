@@ -248,3 +248,19 @@ def test_pipeline(spark):
     want = {x[0] for x in rows if x[0] not in bad}
     got = P.run(spark, folder)
     assert {r["doc_id"] for r in got.select("doc_id").distinct().collect()} == want
+
+
+def test_pipeline_near_copies_of_five_words(spark):
+    import corpus_pipeline as P
+
+    rng = random.Random(8)
+    rows = []
+    for i in range(0, 120, 2):
+        words = [f"w{rng.randrange(400)}" for _ in range(104)]
+        other, at = list(words), rng.randrange(20, 60)
+        other[at : at + i // 8] = [f"x{rng.randrange(400)}" for _ in range(i // 8)]
+        rows += [(i, " ".join(words)), (i + 1, " ".join(other))]
+    least = lambda n, percent: {i for i, _, c in R.jaccard_components(rows, n, percent) if i == c}
+    assert least(5, 80) < least(4, 85)
+    got = P.one_of_similar(spark, spark.createDataFrame(rows, "doc_id long, text string").repartition(3), "")
+    assert {r["doc_id"] for r in got.collect()} == least(5, 80)
