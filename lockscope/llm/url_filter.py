@@ -3,7 +3,8 @@
 A rule judges every url of its host and subdomains under its path; the longest that fits wins. Hosts' judged pages are
 seeds: personalised PageRank carries trust from allowed seeds along links, and distrust from blocked seeds against them
 (who links to bad hosts is suspect). A url without a rule gets its host's verdict: block where distrust is at least
-`ratio` times trust. DataFrame functions only.
+`ratio` times the trust earned from allowed pages. The half trust that pages without a rule carry of their own is shown
+but has no say in that, for it would outweigh the distrust of nearly every host. DataFrame functions only.
 """
 
 from __future__ import annotations
@@ -17,7 +18,7 @@ from pyspark.sql import functions as F
 from lockscope.llm.exchange import use_checkpoints
 
 DAMPING = 0.85
-ROUNDS = 20
+ROUNDS = 100  # a ceiling: at this damping the ranks move by less than the tolerance after 90
 TOLERANCE = 1e-6
 RATIO = 2.0
 #: Rules up to this many stand in the plan as constants; more are joined to the distinct hosts.
@@ -68,10 +69,10 @@ def with_rules(pages: DataFrame, rules: Sequence[Rule]) -> DataFrame:
 
 
 def link_edges(pages: DataFrame) -> DataFrame:
-    """(source, target, weight) of absolute links between different hosts; pages has host and html."""
-    links = F.regexp_extract_all("html", F.lit(r"""(?i)href\s*=\s*["']?([a-z][a-z0-9+.-]*://[^"'\s>]+)"""), 1)
-    found = pages.where(F.contains("html", F.lit("://"))).select(F.col("host").alias("source"), F.explode(links).alias("url"))
-    found = found.select("source", host_of(F.col("url")).alias("target")).where("source <> target and source <> '' and target <> ''")
+    """(source, target, weight) of links that name a host, with a scheme or without, between different hosts; pages has host and html."""
+    links = F.regexp_extract_all("html", F.lit(r"""(?i)href\s*=\s*["']?((?:[a-z][a-z0-9+.-]*:)?//[^"'\s>]+)"""), 1)
+    found = pages.where(F.contains("html", F.lit("//"))).select(F.col("host").alias("source"), F.explode(links).alias("url"))
+    found = found.select("source", host_of(F.when(F.startswith("url", F.lit("//")), F.concat(F.lit("http:"), "url")).otherwise(F.col("url"))).alias("target")).where("source <> target and source <> '' and target <> ''")
     return found.groupBy("source", "target").agg(F.count("*").alias("weight"))
 
 
@@ -101,7 +102,10 @@ def judge(pages: DataFrame, rules: Sequence[Rule] = RULES, damping: float = DAMP
 
     host: after the first :// up to /, ?, # or the end, A-Z lower-cased; path: on up to ? or #; both empty without ://
     and for null urls. Seeds are shares of a host's pages: of trust, those allowed and half of those no rule judges; of
-    distrust, those blocked. A host that no seed reaches is allowed; so is the empty host. Repeated rows count as often
+    distrust, those blocked. trust and distrust are on the scale of the seeds. The verdict compares distrust with the
+    trust that allowed pages alone give: a host that links to a blocked one and that no allowed one leads to is blocked. A host
+    whose pages are all allowed passes no distrust on.
+    A host that no seed reaches is allowed; so is the empty host. Repeated rows count as often
     as they come. Other columns are left out.
     """
     use_checkpoints(pages.sparkSession)
@@ -110,16 +114,18 @@ def judge(pages: DataFrame, rules: Sequence[Rule] = RULES, damping: float = DAMP
     verdict = F.col("best.verdict")
     seeds = ruled.where("host <> ''").groupBy("host").agg(
         (F.sum(F.when(verdict == "allow", 1.0).when(verdict.isNull(), 0.5).otherwise(0.0)) / F.count("*")).alias("trust_seed"),
+        (F.sum(F.when(verdict == "allow", 1.0).otherwise(0.0)) / F.count("*")).alias("allow_seed"),
         (F.sum(F.when(verdict == "block", 1.0).otherwise(0.0)) / F.count("*")).alias("distrust_seed"),
     ).checkpoint()
     edges = link_edges(pages.select(host_of(F.col(url_col)).alias("host"), F.col(html_col).cast("string").alias("html"))).checkpoint()
-    scale = seeds.agg(F.sum("trust_seed").alias("t"), F.sum("distrust_seed").alias("d")).first()
-    trust = spread(edges, seeds.select("host", F.col("trust_seed").alias("seed")), "source", "target", damping)
-    distrust = spread(edges, seeds.select("host", F.col("distrust_seed").alias("seed")), "target", "source", damping)
-    # back to the scale of the seeds, so that the two compare
-    hosts = trust.select("host", (F.col("rank") * F.lit(scale["t"] or 0.0)).alias("trust")).join(distrust.select("host", (F.col("rank") * F.lit(scale["d"] or 0.0)).alias("distrust")), "host", "full")
-    hosts = hosts.select("host", F.coalesce("trust", F.lit(0.0)).alias("trust"), F.coalesce("distrust", F.lit(0.0)).alias("distrust"))
-    bad = (F.col("distrust") > 0) & (F.col("distrust") >= ratio * F.col("trust"))
+    scale = seeds.agg(F.sum("trust_seed").alias("t"), F.sum("distrust_seed").alias("d"), F.sum("allow_seed").alias("a")).first()
+    # back to the scale of the seeds, so that they compare
+    scaled = lambda name, seed, total, a, b: spread(edges, seeds.select("host", F.col(seed).alias("seed")), a, b, damping).select("host", (F.col("rank") * F.lit(total or 0.0)).alias(name))
+    hosts = scaled("trust", "trust_seed", scale["t"], "source", "target").join(scaled("earned", "allow_seed", scale["a"], "source", "target"), "host", "full")
+    edges = edges.join(seeds.where("allow_seed = 1").select(F.col("host").alias("target")), "target", "left_anti").checkpoint()
+    hosts = hosts.join(scaled("distrust", "distrust_seed", scale["d"], "target", "source"), "host", "full")
+    hosts = hosts.select("host", *(F.coalesce(c, F.lit(0.0)).alias(c) for c in ("trust", "earned", "distrust")))
+    bad = (F.col("distrust") > 0) & (F.col("distrust") >= ratio * F.col("earned"))
     return ruled.join(hosts, "host", "left").select(
         id_col, "host", "path", F.concat("best.host", "best.path").alias("rule"),
         F.coalesce(verdict, F.when(bad, "block").otherwise("allow")).alias("verdict"),

@@ -264,3 +264,15 @@ def test_pipeline_near_copies_of_five_words(spark):
     assert least(5, 80) < least(4, 85)
     got = P.one_of_similar(spark, spark.createDataFrame(rows, "doc_id long, text string").repartition(3), "")
     assert {r["doc_id"] for r in got.collect()} == least(5, 80)
+
+
+def test_urls_verdicts_of_the_graph_alone(spark):
+    U = url_filter
+    rules = [U.Rule("bad.org", "/", "block"), U.Rule("good.org", "/", "allow")]
+    rows = [("bad.org", ""), ("good.org", '<a href="http://vouched.io/">'), ("only.io", '<a href="http://bad.org/">'), ("short.io", "<a href=//bad.org/x>"), ("mate.io", '<a href="//bad.org/"> <a href="//only.io/">')]
+    rows += [("vouched.io", '<a href="http://bad.org/">'), ("quiet.io", '<a href="http://good.org/">')]
+    rows += [(f"c{i}.io", f'<a href="http://c{i + 1}.io/">') for i in range(22)] + [("c22.io", '<a href="http://bad.org/">')]
+    pages = spark.createDataFrame([(i, f"http://{h}/", t) for i, (h, t) in enumerate(rows)], "page_id long, url string, html string")
+    got = {r["host"]: r["verdict"] for r in U.judge(pages, rules).collect()}
+    allowed = {"good.org", "vouched.io", "quiet.io"}
+    assert got == {h: "allow" if h in allowed else "block" for h, _ in rows}
