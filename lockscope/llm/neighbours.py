@@ -6,7 +6,10 @@ pruning keeps diverse ones, backward edges included. Queries then stream through
 the best of all shards meet by query.
 
 Inner product becomes Euclidean distance by one more coordinate that makes all vectors equally long, so that the
-pruning rule holds for it. Scores are computed on the original vectors in double precision.
+pruning rule holds for it. That coordinate is kept apart, in double precision, and only its differences are squared, so a
+long vector doesn't round away the distances of the others. Queries have none and rank by inner product alone; their walk
+starts from the longest vectors too, which pruning may cut off. Scores are computed on the original vectors in double
+precision.
 """
 
 from __future__ import annotations
@@ -26,6 +29,7 @@ DEGREE = 24
 BEAM = 64
 ALPHA = 1.2
 BATCH = 256
+LONGEST = 96  # vectors that every query meets
 
 
 class PrunedGraph:
@@ -33,8 +37,9 @@ class PrunedGraph:
 
     def __init__(self, vectors: np.ndarray, degree: int = DEGREE, beam: int = BEAM, alpha: float = ALPHA, seed: int = 1):
         norm2 = (vectors * vectors).sum(axis=1)
-        extra = np.sqrt(np.maximum(norm2.max(initial=0) - norm2, 0))
-        self.points = np.concatenate([vectors, extra[:, None]], axis=1).astype(np.float32)
+        self.extra = np.sqrt(np.maximum(norm2.max(initial=0) - norm2, 0))
+        self.points = vectors.astype(np.float32)
+        self.longest = np.argsort(-norm2, kind="stable")[:LONGEST].astype(np.int32)
         self.square = (self.points * self.points).sum(axis=1)
         n = len(vectors)
         self.degree, self.beam, self.alpha = degree, beam, alpha
@@ -52,22 +57,26 @@ class PrunedGraph:
             done += size
             size = min(BATCH, 2 * size)
 
-    def _distance(self, query: np.ndarray, query_square: np.ndarray, nodes: np.ndarray) -> np.ndarray:
-        """Squared distances of each query row to its own row of nodes; -1 counts as infinitely far."""
-        p = self.points[nodes]
-        out = query_square[:, None] + self.square[nodes] - 2 * np.einsum("qkd,qd->qk", p, query)
+    def _distance(self, query: np.ndarray, extra: np.ndarray | None, nodes: np.ndarray) -> np.ndarray:
+        """Squared distances of each query row to its own row of nodes; -1 counts as infinitely far.
+
+        Without extra, the query's last coordinate, what all nodes have in common is left out: -2 * inner product.
+        """
+        out = -2 * np.einsum("qkd,qd->qk", self.points[nodes], query)
+        if extra is not None:
+            out = out + (query * query).sum(axis=1)[:, None] + self.square[nodes] + (self.extra[nodes] - extra[:, None]) ** 2
         out[nodes < 0] = np.inf
         return out
 
-    def search(self, query: np.ndarray, beam: int) -> tuple[np.ndarray, np.ndarray]:
+    def search(self, query: np.ndarray, beam: int, extra: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
         """(nodes, distances) of the beam after a greedy walk from the entry, nearest first, -1 where it isn't full."""
         q = len(query)
-        square = (query * query).sum(axis=1)
         nodes = np.full((q, beam), -1, dtype=np.int32)
         dist = np.full((q, beam), np.inf, dtype=np.float32)
         seen = np.zeros((q, beam), dtype=bool)
-        nodes[:, 0] = self.entry
-        dist[:, 0] = self._distance(query, square, nodes[:, :1])[:, 0]
+        first = [self.entry] if extra is not None else [self.entry, *self.longest[self.longest != self.entry]][:beam]
+        nodes[:, : len(first)] = first
+        dist[:, : len(first)] = self._distance(query, extra, nodes[:, : len(first)])
         live = np.arange(q)
         while len(live):
             open_ = np.where(seen[live] | (nodes[live] < 0), np.inf, dist[live])
@@ -78,7 +87,7 @@ class PrunedGraph:
                 break
             seen[live, pick] = True
             near = self.edges[nodes[live, pick]]
-            d = self._distance(query[live], square[live], near)
+            d = self._distance(query[live], extra[live] if extra is not None else None, near)
             d[(near[:, :, None] == nodes[live][:, None, :]).any(axis=2)] = np.inf
             all_d = np.concatenate([dist[live], d], axis=1)
             keep = np.argpartition(all_d, beam - 1, axis=1)[:, :beam]
@@ -97,7 +106,7 @@ class PrunedGraph:
         rows = np.arange(len(of))
         chosen = np.full((len(of), self.degree), -1, dtype=np.int32)
         points = self.points[pool]
-        square = self.square[pool]
+        square, extra = self.square[pool], self.extra[pool]
         for k in range(self.degree):
             at = usable.argmax(axis=1)
             some = usable[rows, at]
@@ -105,7 +114,7 @@ class PrunedGraph:
                 break
             chosen[some, k] = pool[rows[some], at[some]]
             p = points[rows, at]
-            between = square + square[rows, at][:, None] - 2 * np.einsum("qkd,qd->qk", points, p)
+            between = square + square[rows, at][:, None] - 2 * np.einsum("qkd,qd->qk", points, p) + (extra - extra[rows, at][:, None]) ** 2
             usable &= ~(some[:, None] & (self.alpha**2 * np.maximum(between, 0) <= dist))
             usable[rows, at] = False
         self.edges[of] = chosen
@@ -113,10 +122,10 @@ class PrunedGraph:
 
     def _join(self, new: np.ndarray) -> None:
         query = self.points[new]
-        pool, dist = self.search(query, self.beam)
+        pool, dist = self.search(query, self.beam, self.extra[new])
         # nodes of one batch can't find each other by search
         if len(new) > 1:
-            own = self.square[new][:, None] + self.square[new][None, :] - 2 * query @ query.T
+            own = self.square[new][:, None] + self.square[new][None, :] - 2 * query @ query.T + (self.extra[new][:, None] - self.extra[new][None, :]) ** 2
             np.fill_diagonal(own, np.inf)
             few = min(8, len(new) - 1)
             at = np.argpartition(own, few - 1, axis=1)[:, :few]
@@ -147,7 +156,7 @@ class PrunedGraph:
             for i, (_, x) in enumerate(full):
                 pool[i, : len(x)] = x
             of = np.array([t for t, _ in full], dtype=np.int32)
-            self._prune(of, pool, self._distance(self.points[of], self.square[of], pool))
+            self._prune(of, pool, self._distance(self.points[of], self.extra[of], pool))
 
 
 class Shard:
@@ -168,7 +177,7 @@ class Shard:
     def query(self, ids: np.ndarray, vectors: np.ndarray, k: int, beam: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(query, id, score) of the k best found for each query."""
         n = len(self.vectors)
-        asked = np.concatenate([vectors, np.zeros((len(vectors), 1))], axis=1).astype(np.float32)
+        asked = vectors.astype(np.float32)
         nodes, _ = self.graph.search(asked, min(beam, max(n, k + 1)))
         which = np.repeat(np.arange(len(ids)), nodes.shape[1])
         node = nodes.ravel()

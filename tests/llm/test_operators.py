@@ -276,3 +276,23 @@ def test_urls_verdicts_of_the_graph_alone(spark):
     got = {r["host"]: r["verdict"] for r in U.judge(pages, rules).collect()}
     allowed = {"good.org", "vouched.io", "quiet.io"}
     assert got == {h: "allow" if h in allowed else "block" for h, _ in rows}
+
+
+@pytest.mark.parametrize("norms", ["one long", "some long", "all kinds"])
+def test_neighbours_of_unequal_norms(norms):
+    rng = np.random.default_rng(4)
+    v = rng.normal(size=(4000, 16))
+    v /= np.linalg.norm(v, axis=1)[:, None]
+    if norms == "all kinds":
+        v *= np.exp(rng.normal(size=4000))[:, None]
+    else:
+        v[: 1 if norms == "one long" else 5] *= 1e4
+    asked = np.arange(1000, 1100)
+    q, found, score = neighbours.Shard(np.arange(4000), v, 20).query(asked, v[asked], 20, neighbours.BEAM * 2)
+    hits = 0
+    for i in asked:
+        s = v @ v[i]
+        s[i] = -np.inf
+        hits += len(set(np.argsort(-s)[:20]) & set(found[q == i].tolist()))
+    print(norms, "recall", hits / 2000)
+    assert hits / 2000 >= 0.9
