@@ -27,13 +27,22 @@ COVERAGE = 0.8
 #: Words of all templates that may go to every task.
 MOST_TEMPLATE_WORDS = 2_000_000
 
+_MIT = """Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:
+The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software.
+THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."""
+_BSD = """Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:
+1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer.
+2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution.
+{}THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS "AS IS" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED. IN NO EVENT SHALL THE COPYRIGHT HOLDER OR CONTRIBUTORS BE LIABLE FOR ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL, EXEMPLARY, OR CONSEQUENTIAL DAMAGES (INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE GOODS OR SERVICES; LOSS OF USE, DATA, OR PROFITS; OR BUSINESS INTERRUPTION) HOWEVER CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN CONTRACT, STRICT LIABILITY, OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE OF THIS SOFTWARE, EVEN IF ADVISED OF THE POSSIBILITY OF SUCH DAMAGE."""
+_BSD_3 = "3. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission.\n"
+
 # Notices as their licenses or common usage give them.
 NOTICES = {
     "Apache-2.0": ("Licensed under the Apache License, Version 2.0.", 'Licensed under the Apache License, Version 2.0 (the "License"); you may not use this file except in compliance with the License. You may obtain a copy of the License at'),
-    "MIT": ("Released under the MIT License.", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction"),
+    "MIT": ("Released under the MIT License.", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction", _MIT),
     "GPL-3.0": ("This work is licensed under the GNU General Public License, version 3.", "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License"),
     "CC-BY-NC-4.0": ("Licensed under CC BY-NC 4.0.", "This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License"),
-    "BSD": ("Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met",),
+    "BSD": ("Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met", _BSD.format(""), _BSD.format(_BSD_3)),
     "MPL-2.0": ("This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.",),
 }
 
@@ -83,7 +92,7 @@ def fingerprints(words: np.ndarray, row: np.ndarray, gram: int, window: int) ->
     return h[at], at
 
 
-def align(doc: np.ndarray, template: np.ndarray, diagonal: int, band: int) -> tuple[int, int, int, int]:
+def align(doc: Sequence[int | None], template: Sequence[int], diagonal: int, band: int) -> tuple[int, int, int, int]:
     """Best local alignment with places in the document near template place + diagonal: (score, start, end, matched words).
 
     Two for a match, minus one for a mismatch or gap. Of equal scores, the first by template place, then document place.
@@ -119,9 +128,14 @@ def scan_words(words: np.ndarray, hits: list[tuple[int, int]], templates: Templa
         tried.add((t, diagonal))
         template = templates.words[t]
         lo, hi = max(0, diagonal - band), min(len(words), diagonal + len(template) + band)
-        score, start, end, matched = align(words[lo:hi], template, diagonal - lo, band)
-        if score and matched >= coverage * len(template):
+        near, free = words[lo:hi], np.ones(hi - lo, dtype=bool)
+        while True:
+            # what was found is masked, so that further notices within the band come to light
+            score, start, end, matched = align([w if f else None for w, f in zip(near.tolist(), free.tolist(), strict=True)], template.tolist(), diagonal - lo, band)
+            if not score or matched < coverage * len(template):
+                break
             found.append((-matched, -matched / len(template), start + lo, end + lo, templates.names[t], matched, len(template)))
+            free[start:end] = False
     out: list[Match] = []
     for _, _, start, end, name, matched, size in sorted(found):
         if not any(start < m.end and m.start < end for m in out):

@@ -296,3 +296,22 @@ def test_neighbours_of_unequal_norms(norms):
         hits += len(set(np.argsort(-s)[:20]) & set(found[q == i].tolist()))
     print(norms, "recall", hits / 2000)
     assert hits / 2000 >= 0.9
+
+
+@pytest.mark.parametrize("between", ["", "and "])
+def test_licenses_one_after_another(spark, between):
+    for k in (2, 3, 5):
+        text = "x y z " + between.join(["Released under the MIT License.\n"] * k) + "end"
+        got = licenses.scan(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+        step = 5 + len(between.split())
+        assert got["spans"] == ",".join(f"MIT:{3 + step * i}:{8 + step * i}:5/5" for i in range(k))
+
+
+def test_licenses_whole_bodies(spark):
+    mit, bsd = licenses.NOTICES["MIT"][2], licenses.NOTICES["BSD"][2]
+    cut = mit[mit.index("including without limitation") :]
+    d = spark.createDataFrame([(1, mit), (2, bsd), (3, cut)], "doc_id long, text string")
+    got = {r["doc_id"]: r for r in licenses.scan(d).collect()}
+    for i, name in ((1, "MIT"), (2, "BSD")):
+        assert got[i]["spans"] == f"{name}:0:{got[i]['n_words']}:{got[i]['n_words']}/{got[i]['n_words']}"
+    assert got[3]["licenses"] == "MIT" and got[3]["spans"].startswith(f"MIT:0:{got[3]['n_words']}:")
