@@ -6,7 +6,8 @@ candidate by its format and context; what passes its kind's calibrated threshold
 added, best first where candidates overlap.
 
 Labels for the fit come from the corpus: valid base spans of a bounded sample, as they stand and rewritten into looser
-forms, against candidates that fail the checks, rewritten failures, and loose candidates in the rest of the text.
+forms, against candidates that fail the checks and rewritten failures, of whatever kind they look. Loose candidates in the rest of the text that pass
+the check of their kind may well be real, so they have no label and take no part.
 """
 
 from __future__ import annotations
@@ -84,6 +85,13 @@ def valid(kind: str, s: str) -> bool:
     return kind == "email" or (13 <= n <= 19 and luhn(d) if kind == "card" else 9 <= n <= 15)
 
 
+def plausible(kind: str, s: str) -> bool:
+    """Whether a loose span passes the check of its kind once its separators are made strict."""
+    if kind == "email":
+        return re.search(r"[^\W\d_]{2,}$", s) is not None
+    return valid(kind, ".".join(re.findall("[0-9]+", s)) if kind == "ip" else s)
+
+
 def matches(text: str) -> list[tuple[str, int, int]]:
     """Leftmost matches of each pattern, whether they pass its check or not."""
     out = [("email", s, e) for s, e in _emails(text)]
@@ -207,8 +215,12 @@ def fit(texts: list[str], seed: int = 7, precision: float = PRECISION) -> Detect
                 lo = max(0, s - 40)
                 around = text[lo:s] + other + text[e : e + 40]
                 add(around, k, s - lo, s - lo + len(other), label, n % 3)
+                if not label:
+                    for c, a, b in candidates(around):
+                        if c != k and a < s - lo + len(other) and s - lo < b:
+                            add(around, c, a, b, False, n % 3)
         for k, s, e in candidates(text):
-            if not any(a < e and s < b for _, a, b in good):
+            if not any(a < e and s < b for _, a, b in good) and not plausible(k, text[s:e]):
                 add(text, k, s, e, False, n % 3)
     y_, fold_, kinds_ = np.array(y, dtype=float), np.array(fold), np.array(kinds)
     x_ = np.array(x, dtype=float)

@@ -315,3 +315,16 @@ def test_licenses_whole_bodies(spark):
     for i, name in ((1, "MIT"), (2, "BSD")):
         assert got[i]["spans"] == f"{name}:0:{got[i]['n_words']}:{got[i]['n_words']}/{got[i]['n_words']}"
     assert got[3]["licenses"] == "MIT" and got[3]["spans"].startswith(f"MIT:0:{got[3]['n_words']}:")
+
+
+def test_private_many_loose_spans():
+    rng = random.Random(6)
+    n = lambda k: "".join(rng.choice("123456789") for _ in range(k))
+    texts = []
+    for i in range(600):
+        texts.append(f"mail jo{n(2)}@mail{n(1)}.org or call +1 {n(3)} {n(3)} {n(4)} today, host 10.{n(2)}.{n(2)}.{n(2)}, item {n(4)} of {n(3)}")
+        texts.append(f"call {n(3)}-{n(3)}-{n(4)} or ({n(3)}) {n(3)}-{n(4)}, write jane{n(2)} (at) mail (dot) org")
+    m = private.fit(texts)
+    for text, kind in (("call 212-555-1234 or", "phone"), ("call (212) 555-1234 today", "phone"), ("write jane (at) mail (dot) org", "email")):
+        assert [k for k, *_ in m.spans(text)[1]] == [kind], text
+    assert m.spans("server 300.400.500.600 and sums of 10 000 000")[1] == []
