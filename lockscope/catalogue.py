@@ -7,7 +7,7 @@ from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 
-from lockscope.plans import simulate, surface, template, workloads as W
+from lockscope.plans import surface, template, workloads as W
 
 ACCESS = """access AS (SELECT o, p, q, row_number() OVER (PARTITION BY o ORDER BY line, p) AS rk FROM
  (SELECT l_orderkey AS o, l_partkey AS p, max(l_quantity) AS q, min(l_linenumber) AS line FROM lineitem GROUP BY 1, 2))"""
@@ -112,7 +112,6 @@ TABLE |= surface.table({
     "PROGRAM": TABLE["w06_program_order_pairs"][1], "FLUSH": TABLE["w06_flush_order_pairs"][1],
 })
 TABLE["w19_fix_ablation"] = (partial(surface.ablation, table=TABLE), surface.ablation_sql(TABLE))
-TABLE["w18_client_scaling"] = (simulate.client_scaling, None)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

@@ -88,3 +88,9 @@ def test_streams(spark, tmp_path):
     done = {tuple(r) for r in spark.sql("select * from windows").collect()}
     assert done <= want and len(done) >= len(want) - 2
     assert streaming.sessions(streaming.shaped(schema)).count() > 0
+
+
+def test_no_query_over_a_share_of_the_orders():
+    from lockscope import catalogue
+
+    assert "w18_client_scaling" not in catalogue.queries()
