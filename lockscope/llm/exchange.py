@@ -6,6 +6,7 @@ value, column after column, and the receiving task reads it back without copying
 
 from __future__ import annotations
 
+import contextlib
 from collections.abc import Callable, Iterator, Sequence
 
 import numpy as np
@@ -24,22 +25,51 @@ def partitions(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
 
 
-def keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(key, id, text), key a long that orders rows by id.
+def keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep: Sequence[str] = ()) -> DataFrame:
+    """(key, id, text, *keep), key a long that orders rows by id.
 
-    The key is the id itself where ids are unique and not null, which one narrow aggregate finds out. Otherwise rows of
-    equal id and text share a key, different texts of one id get keys of their own in order of a text hash, and null ids
-    come last.
+    The key is the id itself where ids are whole numbers, unique and not null, which one narrow aggregate finds out.
+    Otherwise rows of equal id and text share a key, different texts of one id get keys of their own in order of a text
+    hash, and null ids come last. Ids of other types (text, say) are in the order of their type.
     """
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
-    ids = docs.select(F.col(id_col).cast("long").alias("id"))
-    repeated = ids.groupBy("id").count().where("count > 1 or id is null").limit(1).count()
-    if not repeated:
-        return rows.select(F.col("id").alias("key"), "id", "text")
+    whole = docs.schema[id_col].dataType.typeName() in ("long", "integer", "short", "byte")
+    id_ = F.col(id_col).cast("long") if whole else F.col(id_col)
+    rows = docs.select(id_.alias("id"), F.col(text_col).cast("string").alias("text"), *keep)
+    ids = docs.select(id_.alias("id"))
+    if whole and not ids.groupBy("id").count().where("count > 1 or id is null").limit(1).count():
+        return rows.select(F.col("id").alias("key"), "id", "text", *keep)
     rows = rows.withColumn("digest", F.xxhash64("text"))
-    order = rows.select("id", "digest").distinct().orderBy(F.col("id").asc_nulls_last(), "digest").rdd.zipWithIndex()
-    order = order.map(lambda x: (x[0][0], x[0][1], x[1])).toDF("same_id long, same_digest long, key long")
-    return rows.join(order, F.col("id").eqNullSafe(F.col("same_id")) & (F.col("digest") == F.col("same_digest"))).select("key", "id", "text")
+    named = rows.select("id", "digest").distinct().orderBy(F.col("id").asc_nulls_last(), "digest")
+    kind = named.schema["id"].dataType.simpleString()
+    order = named.rdd.zipWithIndex().map(lambda x: (x[0][0], x[0][1], x[1])).toDF(f"same_id {kind}, same_digest long, key long")
+    return rows.join(order, F.col("id").eqNullSafe(F.col("same_id")) & (F.col("digest") == F.col("same_digest"))).select("key", "id", "text", *keep)
+
+
+def mapped(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema) -> DataFrame:
+    """df.mapInArrow(run, schema) by workers that give memory back when a task ends.
+
+    Workers live on and serve later stages. What one stage freed would otherwise stay with its process, and the peaks of
+    all stages add up.
+    """
+
+    def lean(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        pa.set_memory_pool(pa.system_memory_pool())
+        try:
+            yield from run(batches)
+        finally:
+            release()
+
+    return df.mapInArrow(lean, schema)
+
+
+def release() -> None:
+    """Hand freed pages back to the system, where the C library can."""
+    import ctypes
+    import gc
+
+    gc.collect()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
 
 
 def pack(columns: Sequence[np.ndarray]) -> bytes:
@@ -111,7 +141,7 @@ def by_key(blobs: DataFrame, parts: int, types: Sequence[str], merge: Callable[.
             a, b = cut[i : i + 5000], ends[i : i + 5000]
             yield pa.record_batch([pa.array(key[a]), pa.array([pack([c[x:y] for c in columns[1:]]) for x, y in zip(a, b, strict=True)], type=pa.binary())], schema=_KEY_SCHEMA)
 
-    return deal(blobs, parts).mapInArrow(run, PER_KEY)
+    return mapped(deal(blobs, parts), run, PER_KEY)
 
 
 def merge_spans(key: np.ndarray, start: np.ndarray, end: np.ndarray) -> list[np.ndarray]:
@@ -135,11 +165,16 @@ def attach(docs: DataFrame, replies: DataFrame) -> DataFrame:
 
 
 def use_checkpoints(spark) -> None:
-    """The shared folder the session names; a folder of our own only where none is named, as in tests."""
+    """The shared folder the session names; a folder of our own only where none is named, as in tests.
+
+    Executors of a cluster would write that to disks of their own: without a named folder, a cluster is refused.
+    """
     context = spark.sparkContext
     if context._jsc.sc().getCheckpointDir().isEmpty():
         named = spark.conf.get("spark.checkpoint.dir", None)
         if not named:
+            if not context.master.startswith("local["):
+                raise ValueError("spark.checkpoint.dir names no shared folder")
             import tempfile
 
             named = tempfile.mkdtemp(prefix="checkpoints-")

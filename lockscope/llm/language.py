@@ -17,19 +17,19 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
-from lockscope.llm.textbytes import U64, Words, chunks, mix
+from lockscope.llm import exchange as X
+from lockscope.llm.textbytes import U64, RangeHash, Words, chunks, mix
 
 #: Labelled rows of each language that the fit may read (about; taken by hash). Corpus size does not change it.
 TRAIN_ROWS = 300
 ROUNDS = 4
-SEGMENT = 24  # characters of a word taken together; a longer word is scored in segments
 LONGEST_PIECE = 12
+SHORT = 40  # characters of a word that is taken in one go; a longer one goes in blocks of as many, with the same result
+FIT_LENGTH = 24  # characters of a word that the fit takes together; the fit alone cuts longer words
 UNKNOWN = 1e-7  # of a character that no piece covers, in every language
 EVIDENCE = 20  # words' worth of likelihood that a score may rest on
-WORDS_KEPT = 300_000
-_BASE = np.uint64(0xD6E8FEB86659FD93)
-_INV = np.array([pow(pow(0xD6E8FEB86659FD93, i, 1 << 64), -1, 1 << 64) for i in range(SEGMENT + 2)], dtype=np.uint64)
-_POW = np.array([pow(0xD6E8FEB86659FD93, i, 1 << 64) for i in range(SEGMENT + 2)], dtype=np.uint64)
+WORDS_KEPT = 200_000
+CELLS = 1_000_000  # numbers in the forward pass of one batch of words
 
 LETTER_BYTES = np.zeros(256, dtype=bool)
 LETTER_BYTES[[*range(0x41, 0x5B), *range(0x61, 0x7B), *range(0x80, 0x100)]] = True
@@ -44,8 +44,9 @@ def read_pieces(path: str) -> list[str]:
     return [p for p in pieces if len(p) <= LONGEST_PIECE and p == p.lower()]
 
 
-def _codes(texts: list[str], length: int) -> np.ndarray:
-    return np.frombuffer("".join(texts).encode("utf-32-le"), dtype="<u4").reshape(len(texts), length)
+def _letters(texts: list[str]) -> np.ndarray:
+    """A number for each character of the texts, end to end."""
+    return mix(np.frombuffer("".join(texts).encode("utf-32-le"), dtype="<u4").astype(np.uint64) + U64(1))
 
 
 class Segmenter:
@@ -55,43 +56,46 @@ class Segmenter:
         by: dict[int, list[str]] = {}
         for p in pieces:
             by.setdefault(len(p), []).append(p)
-        hashes = [self._prefix(_codes(v, n))[:, n] for n, v in by.items()]
         self.pieces = [p for v in by.values() for p in v]
-        hashes = mix(np.concatenate(hashes)) if hashes else np.zeros(0, dtype=np.uint64)
+        sums = RangeHash(_letters(self.pieces))
+        size = np.array([len(p) for p in self.pieces], dtype=np.int64)
+        ends = np.cumsum(size)
+        hashes = mix(sums.raw(ends - size, ends))
         order = np.argsort(hashes)
         self.hashes, self.number = hashes[order], order
 
-    @staticmethod
-    def _prefix(codes: np.ndarray) -> np.ndarray:
-        out = np.zeros((codes.shape[0], codes.shape[1] + 1), dtype=np.uint64)
-        np.cumsum(mix(codes.astype(np.uint64) + U64(1)) * _POW[: codes.shape[1]], axis=1, dtype=np.uint64, out=out[:, 1:])
-        return out
+    def find(self, sums: RangeHash, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        """Piece numbers of characters start to end; len(pieces) where there is none, and one more for a single such character."""
+        none = len(self.pieces)
+        alone = none + (end - start == 1)
+        if not none:
+            return alone
+        h = mix(sums.raw(start, end))
+        at = np.minimum(np.searchsorted(self.hashes, h), none - 1)
+        return np.where(self.hashes[at] == h, self.number[at], alone)
 
     def lattice(self, words: list[str]) -> dict[tuple[int, int], np.ndarray]:
-        """For words of one length: piece numbers of characters i to j; len(pieces) where there is none, and one more for a single such character."""
+        """For words of one length: piece numbers of characters i to j, where any word has a piece."""
         n = len(words[0])
-        sums = self._prefix(_codes(words, n))
-        none = len(self.pieces)
+        sums = RangeHash(_letters(words))
+        first = np.arange(len(words), dtype=np.int64) * n
         out = {}
         for j in range(1, n + 1):
             for i in range(max(0, j - LONGEST_PIECE), j):
-                h = mix((sums[:, j] - sums[:, i]) * _INV[i])
-                at = np.minimum(np.searchsorted(self.hashes, h), max(0, none - 1))
-                found = self.hashes[at] == h if none else np.zeros(len(words), dtype=bool)
-                number = np.where(found, self.number[at] if none else 0, none + (j - i == 1))
-                if j - i == 1 or found.any():
+                number = self.find(sums, first + i, first + j)
+                if j - i == 1 or (number < len(self.pieces)).any():
                     out[i, j] = number
         return out
 
 
 def segments(words: list[str]) -> tuple[dict[int, list[str]], dict[int, list[int]]]:
-    """Words, marked at their start and cut to at most SEGMENT characters, by length; and whose they are."""
+    """Words for the fit, marked at their start and cut to at most FIT_LENGTH characters, by length; and whose they are."""
     by: dict[int, list[str]] = {}
     of: dict[int, list[int]] = {}
     for k, w in enumerate(words):
         w = "▁" + w
-        for at in range(0, len(w), SEGMENT):
-            s = w[at : at + SEGMENT]
+        for at in range(0, len(w), FIT_LENGTH):
+            s = w[at : at + FIT_LENGTH]
             by.setdefault(len(s), []).append(s)
             of.setdefault(len(s), []).append(k)
     return by, of
@@ -118,17 +122,83 @@ def forward(lattice: dict, n: int, probability: np.ndarray) -> np.ndarray:
 
 
 def word_likelihoods(words: list[str], model: LanguageModel, segmenter: Segmenter) -> np.ndarray:
-    """(words, languages): log-likelihood, all segmentations summed."""
+    """(words, languages): log-likelihood, all segmentations summed, whatever the length of a word."""
     out = np.zeros((len(words), len(model.languages)))
-    by, of = segments(words)
-    for n, group in by.items():
-        for at in range(0, len(group), 20_000):
-            part = group[at : at + 20_000]
-            total = forward(segmenter.lattice(part), n, model.probability)[n]
-            np.add.at(out, of[n][at : at + 20_000], np.log(np.maximum(total, 1e-300)))
+    if not len(model.languages):
+        return out
+    size = np.array([len(w) + 1 for w in words], dtype=np.int64)
+    order = np.argsort(size, kind="stable")
+    brief = order[: np.searchsorted(size[order], SHORT, side="right")]
+    step = max(1, CELLS // (LONGEST_PIECE * len(model.languages)))
+    for at in range(0, len(brief), step):
+        own = brief[at : at + step]
+        out[own] = _short_words([words[i] for i in own.tolist()], size[own], model, segmenter)
+    for i in order[len(brief) :].tolist():
+        out[i] = _long_word(words[i], model, segmenter)
     return out
 
 
+def _short_words(words: list[str], size: np.ndarray, model: LanguageModel, segmenter: Segmenter) -> np.ndarray:
+    """The forward pass over words in order of length. It keeps the sums of the last LONGEST_PIECE prefixes, in a ring."""
+    sums = RangeHash(_letters(["▁" + w for w in words]))
+    first = np.r_[0, np.cumsum(size)[:-1]]
+    ring = np.zeros((LONGEST_PIECE, len(words), len(model.languages)))
+    ring[0] = 1
+    total = np.zeros((len(words), len(model.languages)))
+    for t in range(int(size[-1])):
+        lo = int(np.searchsorted(size, t, side="right"))
+        new = np.zeros((len(words) - lo, len(model.languages)))
+        for d in range(1, min(LONGEST_PIECE, t + 1) + 1):
+            new += ring[(t + 1 - d) % LONGEST_PIECE, lo:] * model.probability[segmenter.find(sums, first[lo:] + t + 1 - d, first[lo:] + t + 1)]
+        ring[(t + 1) % LONGEST_PIECE, lo:] = new
+        done = int(np.searchsorted(size, t + 1, side="right"))
+        total[lo:done] = new[: done - lo]
+    return np.log(np.maximum(total, 1e-300))
+
+
+def _long_word(word: str, model: LanguageModel, segmenter: Segmenter) -> np.ndarray:
+    """Log-likelihoods of one long word.
+
+    A block of characters maps the sums of the last LONGEST_PIECE prefixes before it to those at its end, linearly: the
+    map is the forward pass from each of them alone, for all blocks at once. Then the maps are applied one after another.
+    """
+    word = "▁" + word
+    n, deep, many = len(word), LONGEST_PIECE, len(model.languages)
+    sums = RangeHash(_letters([word]))
+    state = np.zeros((deep, many))
+    state[0] = 1
+    log = np.zeros(many)
+    starts = np.arange(0, n, SHORT, dtype=np.int64)
+    step = max(1, CELLS // (deep * deep * many))
+    for at in range(0, len(starts), step):
+        own = starts[at : at + step]
+        ring = np.zeros((deep, len(own), deep, many))  # place modulo deep, block, which prefix before it, language
+        for k in range(deep):
+            ring[-k % deep, :, k] = 1
+        scale = np.zeros((len(own), many))
+        length = np.minimum(SHORT, n - own)
+        for t in range(int(length.max())):
+            live = int(np.count_nonzero(length > t))  # only the last block may be shorter
+            new = np.zeros((live, deep, many))
+            for d in range(1, deep + 1):
+                begin = own[:live] + t + 1 - d
+                p = model.probability[segmenter.find(sums, np.maximum(begin, 0), own[:live] + t + 1)]
+                p[begin < 0] = 0
+                new += ring[(t + 1 - d) % deep, :live] * p[:, None, :]
+            ring[(t + 1) % deep, :live] = new
+            if t % 8 == 7:
+                top = ring[:, :live].max(axis=(0, 2))
+                ring[:, :live] /= top[None, :, None, :]
+                scale[:live] += np.log(top)
+        for b in range(len(own)):
+            last = int(length[b])
+            state = np.stack([(ring[(last - k) % deep, b] * state).sum(axis=0) for k in range(deep)])
+            top = state.max(axis=0)
+            state /= top
+            log += np.log(top) + scale[b]
+    return log + np.log(np.maximum(state[0], 1e-300))
+
+
 def fit(counts: dict[str, Counter], pieces: list[str], rounds: int = ROUNDS) -> LanguageModel:
     """Expectation-maximisation of piece probabilities, for each language over its word counts."""
     languages = sorted(counts)
@@ -269,7 +339,7 @@ def predict(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_
                     names=[id_col, "held_out", "lang_pred", "score", *(f"_keep_{c}" for c in keep)],
                 )
 
-    return rows.mapInArrow(run, schema)
+    return X.mapped(rows, run, schema)
 
 
 def identify(docs: DataFrame, pieces_path: str | None = None, train_rows: int = TRAIN_ROWS, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:

@@ -18,6 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
+from lockscope.llm import exchange as X
 from lockscope.llm.textbytes import ALNUM, RangeHash, Words, chunks, leftmost_minimum, mix
 
 GRAM = 3
@@ -177,4 +178,4 @@ def scan(docs: DataFrame, notices: dict[str, Sequence[str]] | None = None, cover
                 )
 
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
-    return rows.mapInArrow(run, f"`{id_col}` {kind.simpleString()}, n_words long, n_matches long, licenses string, spans string, spans_sha256 string")
+    return X.mapped(rows, run, f"`{id_col}` {kind.simpleString()}, n_words long, n_matches long, licenses string, spans string, spans_sha256 string")

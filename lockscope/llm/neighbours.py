@@ -22,6 +22,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from lockscope.llm import exchange as X
+
 #: Vectors a shard holds at most on average, by memory; small tables get FEWEST_SHARDS.
 SHARD_ROWS = 1_000_000
 FEWEST_SHARDS = 6
@@ -239,6 +241,6 @@ def nearest(vectors: DataFrame, queries: DataFrame, k: int = 20, beam: int = BEA
                             q, found, score = built[d].query(ids[own][at : at + 256], matrix[at : at + 256], k, beam)
                             yield pa.record_batch([pa.array(q), pa.array(found), pa.array(score)], names=["query_id", "vec_id", "score"])
 
-    found = placed.unionByName(asked).repartitionById(shards, "part").sortWithinPartitions("asks").select("asks", "id", "v").mapInArrow(run, "query_id long, vec_id long, score double")
+    found = X.mapped(placed.unionByName(asked).repartitionById(shards, "part").sortWithinPartitions("asks").select("asks", "id", "v"), run, "query_id long, vec_id long, score double")
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
     return found.dropDuplicates(["query_id", "vec_id"]).withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")

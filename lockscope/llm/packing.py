@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from lockscope.llm.exchange import use_checkpoints
+from lockscope.llm import exchange as X
 from lockscope.llm.tokens import encoder
 
 SEQUENCE = 4096
@@ -130,7 +130,7 @@ def tokenized(docs: DataFrame, tokenizer: str, size: int, end_id: int, id_col: s
                             c.append(v)
                 yield pa.record_batch([pa.array(c, type=f.type) for c, f in zip(out, arrow, strict=True)], schema=arrow)
 
-    return docs.select(F.col(id_col), F.col(text_col).cast("string")).mapInArrow(run, schema)
+    return X.mapped(docs.select(F.col(id_col), F.col(text_col).cast("string")), run, schema)
 
 
 def pack(docs: DataFrame, tokenizer: str | None = None, size: int = SEQUENCE, end_id: int = END_ID, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
@@ -146,7 +146,7 @@ def pack(docs: DataFrame, tokenizer: str | None = None, size: int = SEQUENCE, en
 
         tokenizer = _tokenizer_assets.path("word_bpe_49k.json")
     spark = docs.sparkSession
-    use_checkpoints(spark)
+    X.use_checkpoints(spark)
     # written once to the shared folder: tokenizing twice would cost more, and task numbers must not change
     pieces = tokenized(docs, tokenizer, size, end_id, id_col, text_col, with_ids).checkpoint()
     local = pieces.groupBy("task", "length").agg(F.count("*").alias("n"))
@@ -165,7 +165,7 @@ def pack(docs: DataFrame, tokenizer: str | None = None, size: int = SEQUENCE, en
             sequence, offset = shared.value.find(b.column("length").to_numpy(), b.column("rank").to_numpy())
             yield pa.record_batch([*(b.column(c) for c in columns), pa.array(sequence), pa.array(offset), *(b.column(c) for c in extra)], names=[*columns, "sequence_id", "offset", *extra])
 
-    return ranked.select(*columns, "rank", *extra).mapInArrow(place, T.StructType(fields))
+    return X.mapped(ranked.select(*columns, "rank", *extra), place, T.StructType(fields))
 
 
 class _Lookup:

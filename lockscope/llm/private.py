@@ -24,6 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
+from lockscope.llm import exchange as X
 from lockscope.llm.boosting import Booster, boost, calibrate, threshold_for
 
 KINDS = ("email", "ip", "card", "phone")
@@ -294,7 +295,7 @@ def detect(docs: DataFrame, detector: Detector, id_col: str = "doc_id", text_col
                 names.append("redacted")
             yield pa.record_batch([*columns, *(b.column(f"_keep_{c}") for c in keep)], names=[*names, *(f"_keep_{c}" for c in keep)])
 
-    return rows.mapInArrow(run, schema)
+    return X.mapped(rows, run, schema)
 
 
 def find(docs: DataFrame, train_rows: int = TRAIN_ROWS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

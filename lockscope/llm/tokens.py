@@ -17,7 +17,7 @@ from array import array
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 
 #: Strings kept in a worker's memory; the table starts anew when it is full. Bounds memory, not results.
-CACHE_STRINGS = 700_000
+CACHE_STRINGS = 300_000
 
 # The word pattern of the vocabulary file, over the characters handled here.
 _PLAIN = [*range(0x00, 0x1C), *range(0x20, 0x80), *range(0xA0, 0x130), *range(0x131, 0x180)]

@@ -188,9 +188,9 @@ def repeat_spans(docs: DataFrame, width: int = WIDTH, start: int = START) -> Dat
         spans = X.merge_spans(*spans)
         yield X.scatter(X.part_of(spans[0], parts), [c.astype(t) for c, t in zip(spans, _SPANS, strict=True)], _REMOVED)
 
-    asked = X.by_key(X.deal(docs.select("key", "text").mapInArrow(find, X.BLOBS), parts).mapInArrow(compare, X.BLOBS), parts, ("i8", "i4", "i4", "u8"))
-    sent = docs.select("key", "text").join(asked.hint("shuffle_hash"), "key").mapInArrow(send, X.BLOBS)
-    return X.by_key(X.deal(sent, parts).mapInArrow(extend, X.BLOBS), parts, _SPANS, X.merge_spans)
+    asked = X.by_key(X.mapped(X.deal(X.mapped(docs.select("key", "text"), find, X.BLOBS), parts), compare, X.BLOBS), parts, ("i8", "i4", "i4", "u8"))
+    sent = X.mapped(docs.select("key", "text").join(asked.hint("shuffle_hash"), "key"), send, X.BLOBS)
+    return X.by_key(X.mapped(X.deal(sent, parts), extend, X.BLOBS), parts, _SPANS, X.merge_spans)
 
 
 def deduplicate(docs: DataFrame, width: int = WIDTH, start: int = START, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
@@ -203,7 +203,7 @@ def deduplicate(docs: DataFrame, width: int = WIDTH, start: int = START, id_col:
     """
     rows = X.keyed(docs, id_col, text_col)
     kind = docs.schema[id_col].dataType
-    schema = f"{id_col} {kind.simpleString()}, n_words long, n_removed long, kept_sha256 string" + (", kept string" if with_text else "")
+    schema = f"`{id_col}` {kind.simpleString()}, n_words long, n_removed long, kept_sha256 string" + (", kept string" if with_text else "")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -229,7 +229,7 @@ def deduplicate(docs: DataFrame, width: int = WIDTH, start: int = START, id_col:
                 names.append("kept")
             yield pa.record_batch(columns, names=names)
 
-    return X.attach(rows, repeat_spans(rows, width, start)).select("id", "text", "blob").mapInArrow(cut, schema)
+    return X.mapped(X.attach(rows, repeat_spans(rows, width, start)).select("id", "text", "blob"), cut, schema)
 
 
 def _arrow(kind) -> pa.DataType:
