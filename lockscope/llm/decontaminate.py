@@ -20,10 +20,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
+from lockscope.llm import exchange as X
 from lockscope.llm.textbytes import ALNUM, Words, chunks, covered
 
 WIDTH = 13
-SHARD_BYTES = 4 << 20
+SHARD_BYTES = 2 << 20
 BLOCK_WORDS = 2_000_000
 
 
@@ -199,22 +200,26 @@ def item_blocks(items: DataFrame, id_col: str, text_col: str, width: int, block_
     ]
 
 
-def measure(docs: DataFrame, items: DataFrame, width: int = WIDTH, block_words: int = BLOCK_WORDS, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", with_spans: bool = False) -> DataFrame:
+def measure(docs: DataFrame, items: DataFrame, width: int = WIDTH, block_words: int = BLOCK_WORDS, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", with_spans: bool = False, keep: list[str] | None = None) -> DataFrame:
     """Words of every document covered by an occurrence of a phrase of some item.
 
     Words are runs of letters, digits and non-ASCII characters after lower-casing A-Z. Returns a row for each input row:
     the id, n_words, n_hit, n_items, items_sha256, contaminated (n_hit > 0 and 20 * n_hit >= n_words), and, if
     with_spans, spans: the merged hit spans as (start, end) in words. A null or wordless text has zeros. Items without
-    words or id take no part; an id that several items share is one item. Other columns are left out, so names can't
-    clash. A benchmark of more than block_words words is taken in several passes over the corpus, each with a bounded
+    words or id take no part; an id that several items share is one item. keep: input columns to carry along, as
+    _keep_<name>; others are left out, so names can't clash. Each row is judged by its own text, whatever its id. A text
+    longer than a shard is a shard of its own. A benchmark of more than block_words words is taken in several passes over the corpus, each with a bounded
     block, whose word spans are then united for each document.
     """
     blocks = item_blocks(items, item_col, item_text_col, width, block_words)
     kind = docs.schema[id_col].dataType
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
-    schema = f"{id_col} {kind.simpleString()}, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean" + (", spans array<struct<start:int,end:int>>" if with_spans else "")
+    keep = keep or []
+    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"), *(F.col(c).alias(f"_keep_{c}") for c in keep))
+    kept = [f"_keep_{c}" for c in keep]
+    schema = f"`{id_col}` {kind.simpleString()}, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean" + (", spans array<struct<start:int,end:int>>" if with_spans else "")
+    schema += "".join(f", `_keep_{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
     if len(blocks) > 1:
-        return _in_passes(rows, blocks, id_col, kind, schema, with_spans)
+        return _in_passes(rows, blocks, id_col, kind, schema, with_spans, kept)
     shared = docs.sparkSession.sparkContext.broadcast(blocks[0])
     id_type = to_arrow_type(kind)
 
@@ -222,9 +227,9 @@ def measure(docs: DataFrame, items: DataFrame, width: int = WIDTH, block_words:
         for b, part, words, hit, met in _scan(batches, shared.value):
             sums = np.r_[0, np.cumsum(hit)]
             n_hit = sums[words.row_first[1:]] - sums[words.row_first[:-1]]
-            yield _result(b.column("id")[part].cast(id_type), words.counts, n_hit, met, _hit_spans(words, hit) if with_spans else None, id_col)
+            yield _result(b.column("id")[part].cast(id_type), words.counts, n_hit, met, _hit_spans(words, hit) if with_spans else None, id_col, {c: b.column(c)[part] for c in kept})
 
-    return rows.mapInArrow(judge, schema)
+    return X.mapped(rows, judge, schema)
 
 
 def _hit_spans(words: Words, hit: np.ndarray) -> list[list[dict]]:
@@ -240,7 +245,7 @@ def _hit_spans(words: Words, hit: np.ndarray) -> list[list[dict]]:
     return out
 
 
-def _result(ids: pa.Array, n_words: np.ndarray, n_hit: np.ndarray, met: list, spans: list | None, id_col: str) -> pa.RecordBatch:
+def _result(ids: pa.Array, n_words: np.ndarray, n_hit: np.ndarray, met: list, spans: list | None, id_col: str, kept: dict[str, pa.Array]) -> pa.RecordBatch:
     columns = [
         ids, pa.array(n_words, type=pa.int64()), pa.array(n_hit, type=pa.int64()), pa.array([len(m) for m in met], type=pa.int64()),
         pa.array([hashlib.sha256(",".join(sorted(m)).encode()).hexdigest() for m in met], type=pa.string()),
@@ -250,13 +255,11 @@ def _result(ids: pa.Array, n_words: np.ndarray, n_hit: np.ndarray, met: list, sp
     if spans is not None:
         columns.append(pa.array(spans, type=pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))))
         names.append("spans")
-    return pa.record_batch(columns, names=names)
+    return pa.record_batch([*columns, *kept.values()], names=[*names, *kept])
 
 
-def _in_passes(rows: DataFrame, blocks: list[Phrases], id_col: str, kind, schema: str, with_spans: bool) -> DataFrame:
-    from lockscope.llm import exchange as X
-
-    keyed = X.keyed(rows, "id", "text")
+def _in_passes(rows: DataFrame, blocks: list[Phrases], id_col: str, kind, schema: str, with_spans: bool, kept: list[str]) -> DataFrame:
+    keyed = X.keyed(rows, "id", "text", kept)
     found = None
     for block in blocks:
         shared = rows.sparkSession.sparkContext.broadcast(block)
@@ -268,7 +271,7 @@ def _in_passes(rows: DataFrame, blocks: list[Phrases], id_col: str, kind, schema
                 some = [i for i, m in enumerate(met) if m]
                 yield pa.record_batch([pa.array([keys[i] for i in some], type=pa.int64()), pa.array([spans[i] for i in some], type=pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))), pa.array([sorted(met[i]) for i in some], type=pa.list_(pa.string()))], names=["key", "spans", "items"])
 
-        one = keyed.select("key", "text").mapInArrow(hits, "key long, spans array<struct<start:int,end:int>>, items array<string>").dropDuplicates(["key"])
+        one = X.mapped(keyed.select("key", "text"), hits, "key long, spans array<struct<start:int,end:int>>, items array<string>").dropDuplicates(["key"])
         found = one if found is None else found.unionByName(one)
     found = found.groupBy("key").agg(F.flatten(F.collect_list("spans")).alias("spans"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("items"))
     id_type = to_arrow_type(kind)
@@ -284,6 +287,6 @@ def _in_passes(rows: DataFrame, blocks: list[Phrases], id_col: str, kind, schema
                 hit = covered(starts, size, len(words.hash))
                 sums = np.r_[0, np.cumsum(hit)]
                 n_hit = sums[words.row_first[1:]] - sums[words.row_first[:-1]]
-                yield _result(b.column("id")[part].cast(id_type), words.counts, n_hit, [x or [] for x in items_all[part]], _hit_spans(words, hit) if with_spans else None, id_col)
+                yield _result(b.column("id")[part].cast(id_type), words.counts, n_hit, [x or [] for x in items_all[part]], _hit_spans(words, hit) if with_spans else None, id_col, {c: b.column(c)[part] for c in kept})
 
-    return keyed.join(found, "key", "left").select("id", "text", "spans", "items").mapInArrow(unite, schema)
+    return X.mapped(keyed.join(found, "key", "left").select("id", "text", "spans", "items", *kept), unite, schema)
