@@ -236,7 +236,7 @@ def _candidates(docs: DataFrame, width: int, percent: int, parts: int) -> DataFr
         at = np.repeat(first[chosen] - np.r_[0, np.cumsum(size)[:-1]], size) + np.arange(int(size.sum())) if len(chosen) else chosen
         yield X.scatter(np.zeros(len(at), dtype=np.int32), [np.repeat(digest[chosen], size).astype(np.int64), key[at], np.repeat(weight, size).astype(np.int32)], _GROUP)
 
-    return X.deal(docs.select("key", "text").mapInArrow(find, X.BLOBS), parts).mapInArrow(meet, X.BLOBS)
+    return X.mapped(X.deal(X.mapped(docs.select("key", "text"), find, X.BLOBS), parts), meet, X.BLOBS)
 
 
 def _rows(blobs: DataFrame, kind: int, types: tuple[str, ...], schema: str) -> DataFrame:
@@ -249,7 +249,7 @@ def _rows(blobs: DataFrame, kind: int, types: tuple[str, ...], schema: str) -> D
                 for at in range(0, len(columns[0]), 50_000):
                     yield pa.record_batch([pa.array(c[at : at + 50_000]) for c in columns], names=names)
 
-    return blobs.where(F.col("kind") == kind).mapInArrow(run, schema)
+    return X.mapped(blobs.where(F.col("kind") == kind), run, schema)
 
 
 def _marks(keys: DataFrame) -> np.ndarray:
@@ -261,19 +261,24 @@ def _marks(keys: DataFrame) -> np.ndarray:
     return out
 
 
-def _sets_of(docs: DataFrame, keys: DataFrame, width: int) -> DataFrame:
-    """(key, elements) of the documents named.
+def _sifted(rows: DataFrame, keys: DataFrame) -> DataFrame:
+    """rows without most of those whose key isn't among keys, so that they don't reach a shuffle.
 
-    Texts whose key can't be among those named, by its mark, don't reach the shuffle. Marks are of fixed size: they
-    spare less the more keys there are, and the join decides in any case.
+    Marks are of fixed size: they spare less the more keys there are, and a join decides in any case.
     """
-    marks = docs.sparkSession.sparkContext.broadcast(_marks(keys))
+    marks = rows.sparkSession.sparkContext.broadcast(_marks(keys))
 
     def sift(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             bit = b.column("key").to_numpy() % MARKS
             yield b.filter(pa.array((marks.value[bit >> 5] >> (bit & 31).astype(np.uint32)) & 1 == 1))
 
+    return X.mapped(rows, sift, rows.schema)
+
+
+def _sets_of(docs: DataFrame, keys: DataFrame, width: int) -> DataFrame:
+    """(key, elements) of the documents named. Rows of one key hold one text; one of them is read."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for rows, data, offsets in chunks(b, "text"):
@@ -281,12 +286,13 @@ def _sets_of(docs: DataFrame, keys: DataFrame, width: int) -> DataFrame:
                 elements = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(sizes)].astype(np.int32)), pa.array(h.view(np.int64)))
                 yield pa.record_batch([b.column("key")[rows], elements], names=["key", "elements"])
 
-    some = docs.select("key", "text").mapInArrow(sift, "key long, text string")
-    return some.join(keys.hint("shuffle_hash"), "key", "left_semi").mapInArrow(run, "key long, elements array<long>")
+    some = _sifted(docs.select("key", "text"), keys).join(keys.hint("shuffle_hash"), "key", "left_semi")
+    return X.mapped(some.dropDuplicates(["key"]), run, "key long, elements array<long>")
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Those pairs (a, b) whose sets are similar enough."""
+    sets = _sifted(sets, pairs.select(F.explode(F.array("a", "b")).alias("key")))
     left = sets.select(F.col("key").alias("a"), F.col("elements").alias("x"))
     right = sets.select(F.col("key").alias("b"), F.col("elements").alias("y"))
     both = F.size(F.array_intersect("x", "y"))
@@ -356,18 +362,36 @@ def _linked(groups: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
         if links.limit(1).count():
             labels = _relabel(labels, links)
     # what is still divided: families of sets that share groups, each compared within, block by block
-    known = X.stored(divided().select("group", "key"))
+    known = X.stored(divided().select("group", "key", "label"))
     if not known.limit(1).count():
         return labels
     families = components(known.join(known.groupBy("group").agg(F.min("key").alias("b")), "group").select(F.col("key").alias("a"), "b").distinct())
-    blocks = families.groupBy("label").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
-    placed = families.join(blocks, "label").select(F.col("node").alias("key"), F.col("label").alias("family"), "blocks", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int").alias("block"))
-    placed = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    placed = placed.select("key", "family", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"))
+    families = families.select(F.col("node").alias("key"), F.col("label").alias("family")).join(known.select("key", "label").distinct(), "key")
+    placed = X.stored(_placed(families))
     links = X.stored(placed.join(sets, "key").groupBy("family", "x", "y").applyInArrow(lambda table: _block_links(table, percent), "a long, b long").distinct())
     return _relabel(labels, links) if links.limit(1).count() else labels
 
 
+def _placed(families: DataFrame, block: int = BLOCK) -> DataFrame:
+    """(key, family, x, y): where the sets of families (key, family, label) are compared.
+
+    The component with most members in a family needs no comparison within. Its members meet the others of the family,
+    those with any other label, in pairs of a block of either; others meet others in pairs of blocks of theirs, and
+    within a block beside the first block of members. Work on a family grows with its size times its others, not with
+    the square of its size.
+    """
+    n = families.groupBy("family", "label").agg(F.count("*").alias("n"))
+    main = n.groupBy("family").agg(F.max(F.struct("n", (-F.col("label")).alias("late"))).alias("most"), F.sum("n").alias("all"))
+    blocks = lambda c: F.greatest(F.ceil(c / block), F.lit(1)).cast("int")
+    main = main.select("family", (-F.col("most.late")).alias("main"), blocks(F.col("most.n")).alias("mains"), blocks(F.col("all") - F.col("most.n")).alias("others"))
+    own = families.join(main, "family").withColumn("is_main", F.col("label") == F.col("main"))
+    own = own.withColumn("own", F.pmod(F.xxhash64("key"), F.when(F.col("is_main"), F.col("mains")).otherwise(F.col("others"))).cast("int"))
+    # blocks of members are numbered down from -1, blocks of others up from 0
+    meets = F.when(F.col("is_main"), F.sequence(F.lit(0), F.col("others") - 1)).otherwise(F.array_remove(F.sequence(-F.col("mains"), F.col("others") - 1), F.col("own")))
+    own = own.withColumn("own", F.when(F.col("is_main"), -1 - F.col("own")).otherwise(F.col("own"))).withColumn("other", F.explode(meets))
+    return own.select("key", "family", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"))
+
+
 def _block_links(table: pa.Table, percent: int) -> pa.Table:
     """Links among the sets of a pair of blocks, as pairs of a set and the least of its component here: no more than sets.
 
@@ -433,9 +457,31 @@ def link(docs: DataFrame, width: int = SHINGLE, percent: int = PERCENT, id_col:
     by links, own id included. Rows that repeat an id and text are one document; see exchange.keyed for null ids. Other
     columns are left out. Elements are 64-bit hashes, as they are throughout.
     """
-    X.use_checkpoints(docs.sparkSession)
-    parts = X.partitions(docs.sparkSession)
     rows = X.keyed(docs, id_col, text_col)
+    result = _components_of(rows, width, percent)
+    ids = rows.select("key", "id")
+    names = ids.dropDuplicates(["key"]).select(F.col("key").alias("component"), F.col("id").alias("component_id"))
+    kind = docs.schema[id_col].dataType
+    return ids.join(result, "key").join(names, "component").select(F.col("id").cast(kind).alias(id_col), "n_shingles", F.col("component_id").cast(kind).alias("component_id"))
+
+
+def representatives(docs: DataFrame, width: int = SHINGLE, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The input rows, whole, that stay if one document of each component does: that of least id (null ids last).
+
+    Of rows that repeat an id and text one stays, of documents without words every one.
+    """
+    kept = [f"_keep_{i}" for i in range(len(docs.columns))]
+    rows = X.keyed(docs.toDF(*kept).select("*", F.col(kept[docs.columns.index(id_col)]).alias("_id"), F.col(kept[docs.columns.index(text_col)]).alias("_text")), "_id", "_text", kept)
+    result = _components_of(rows, width, percent)
+    gone = result.where("key <> component").select("key")
+    stay = rows.join(gone.hint("shuffle_hash"), "key", "left_anti").dropDuplicates(["key"])
+    return stay.select(*(F.col(k).alias(c) for k, c in zip(kept, docs.columns, strict=True)))
+
+
+def _components_of(rows: DataFrame, width: int, percent: int) -> DataFrame:
+    """(key, n_shingles, component): a row a key of keyed rows, component the least key that links reach."""
+    X.use_checkpoints(rows.sparkSession)
+    parts = X.partitions(rows.sparkSession)
     found = _candidates(rows, width, percent, parts).checkpoint()
     least = _rows(found, _META, ("i8", "i4", "i8"), "key long, n int, rep long")
     others = _rows(found, _COPY, ("i8", "i4", "i8"), "key long, n int, near long")
@@ -446,10 +492,6 @@ def link(docs: DataFrame, width: int = SHINGLE, percent: int = PERCENT, id_col:
     groups = groups.join(copies, "key", "left").withColumn("key", F.coalesce("rep", "key")).groupBy("group", "key").agg(F.sum("weight").alias("weight"))
     degrees = groups.groupBy("key").agg(F.sum("weight").alias("degree"))
     groups = X.stored(groups.join(degrees, "key").join(meta.select("key", "n"), "key"))
-    sets = _sets_of(rows, groups.select("key").distinct(), width).dropDuplicates(["key"]).checkpoint()
+    sets = _sets_of(rows, groups.select("key").distinct(), width).checkpoint()
     labels = _linked(groups, sets, percent)
-    result = meta.join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left").select("key", F.col("n").cast("long").alias("n_shingles"), F.coalesce("label", "rep").alias("component"))
-    ids = rows.select("key", "id")
-    names = ids.dropDuplicates(["key"]).select(F.col("key").alias("component"), F.col("id").alias("component_id"))
-    kind = docs.schema[id_col].dataType
-    return ids.join(result, "key").join(names, "component").select(F.col("id").cast(kind).alias(id_col), "n_shingles", F.col("component_id").cast(kind).alias("component_id"))
+    return meta.join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left").select("key", F.col("n").cast("long").alias("n_shingles"), F.coalesce("label", "rep").alias("component"))
