@@ -20,16 +20,18 @@ def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def one_of_similar(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each component of similar documents, the one of least id stays."""
-    first = jaccard_join.link(docs, width=NEAR_WIDTH, percent=NEAR_PERCENT).where("doc_id <=> component_id").select("doc_id").distinct()
-    return docs.join(first, docs["doc_id"].eqNullSafe(first["doc_id"]), "left_semi")
+    """Of each component of similar documents, the one of least id stays, null ids last.
+
+    Of rows that repeat an id and text, and of different texts of one id in one component, one stays.
+    """
+    return jaccard_join.representatives(docs, width=NEAR_WIDTH, percent=NEAR_PERCENT)
 
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Contaminated documents go."""
+    """Contaminated documents go, each row by its own text: null and repeated ids make no difference."""
     items = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
-    bad = decontaminate.measure(docs, items).where("contaminated").select("doc_id").distinct()
-    return docs.join(bad, "doc_id", "left_anti").select(*docs.columns)
+    judged = decontaminate.measure(docs, items, keep=docs.columns)
+    return judged.where(~F.col("contaminated")).select(*(F.col(f"_keep_{c}").alias(c) for c in docs.columns))
 
 
 def without_private(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
