@@ -2,40 +2,65 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import pickle
+from collections.abc import Iterator, Sequence
 from itertools import product
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lockscope.plans import phases
+from lockscope.plans import solve as solver
 from lockscope.plans.locks import Index
-from lockscope.plans.solve import Atom, solve
 
-DECIDED = "a string, b string, hold_a int, wait_a int, hold_b int, wait_b int, verdict string, witness map<string,string>"
+DECIDED = "members array<struct<t:string,hold:int,wait:int>>, verdict string, witness map<string,string>"
+TRACES = "t string, body binary"
 
 
-def decide(cycles: DataFrame, traces: dict[str, phases.Trace], indexes: list[Index], use_path: bool = True) -> DataFrame:
-    """Coarse cycles with verdict and witness. Cycles are dealt out anew: those of one busy pair needn't share a task."""
+def packed(spark: SparkSession, traces: dict[str, phases.Trace]) -> DataFrame:
+    """Traces as rows (t, body), to join cycles with."""
+    return spark.createDataFrame([(t, bytearray(pickle.dumps(x))) for t, x in sorted(traces.items())], TRACES)
+
+
+def decide(cycles: DataFrame, traces: DataFrame, indexes: Sequence[Index], use_path: bool = True, grain: str = "lock", **options) -> DataFrame:
+    """Cycles (members) with verdict and witness.
+
+    Every cycle is joined with the traces of its members, so that a task holds those of its own batch only. Cycles are
+    dealt out by all their members: those of one busy pair needn't share a task. All cycles must have equally many.
+    """
+    k = cycles.select(F.max(F.size("members"))).first()[0] or 0
+    rows = cycles.select("members").repartition("members")
+    for i in range(k):
+        rows = rows.join(traces.select(F.col("t").alias(f"t{i}"), F.col("body").alias(f"body{i}")), F.col("members")[i]["t"] == F.col(f"t{i}"))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for rows in batches:
-            found = [phases.fine((r.hold_a, r.wait_a, r.hold_b, r.wait_b), (traces[r.a], traces[r.b]), indexes, use_path) for r in rows.itertuples()]
-            yield rows.assign(verdict=[v for v, _ in found], witness=[{n: str(x) for n, x in sorted(m.items())} for _, m in found])
+        for part in batches:
+            found = []
+            for r in part.itertuples():
+                members = [phases.Member(pickle.loads(getattr(r, f"body{i}")), int(m["hold"]), int(m["wait"])) for i, m in enumerate(r.members)]
+                needed = phases.circle_formula(members, indexes, use_path, grain, **options)
+                found.append(("unsat", {}) if needed is None else solver.decide(needed))
+            yield pd.DataFrame({"members": part["members"], "verdict": [v for v, _ in found], "witness": [{n: str(x) for n, x in sorted(m.items())} for _, m in found]})
+
+    return rows.select("members", *(f"body{i}" for i in range(k))).mapInPandas(run, DECIDED)
+
 
-    columns = ["a", "b", "hold_a", "wait_a", "hold_b", "wait_b"]
-    return cycles.select(*columns).repartition(*columns).mapInPandas(run, DECIDED)
+def as_pairs(decided: DataFrame) -> DataFrame:
+    """Decided circles of two as (a, b, hold_a, wait_a, hold_b, wait_b, verdict, witness)."""
+    side = lambda i, s: [F.col("members")[i][c].alias(n) for c, n in (("t", s), ("hold", f"hold_{s}"), ("wait", f"wait_{s}"))]
+    return decided.select(*side(0, "a"), *side(1, "b"), "verdict", "witness")
 
 
 def build(decided: DataFrame, edges: DataFrame, statements: DataFrame) -> DataFrame:
-    """A row for each satisfiable cycle: both calls, the tables they meet on, where each lock was triggered, and the witness.
+    """A row for each satisfiable cycle: both calls, the tables they may meet on (joined by + where several), where each lock was triggered, and the witness.
 
     edges: phases.conflict_edges; statements (t, seq, template, loc).
     """
     out = decided.where("verdict = 'sat'")
+    tables = edges.groupBy("a", "b", "sa", "sb").agg(F.concat_ws("+", F.array_sort(F.collect_set("table_name"))).alias("tables"))
     for table, sa, sb in (("table_a", "wait_a", "hold_b"), ("table_b", "hold_a", "wait_b")):
-        e = edges.select("a", "b", F.col("sa").alias(sa), F.col("sb").alias(sb), F.col("table_name").alias(table))
+        e = tables.select("a", "b", F.col("sa").alias(sa), F.col("sb").alias(sb), F.col("tables").alias(table))
         out = out.join(e, ["a", "b", sa, sb])
     for side in ("a", "b"):
         for role in ("hold", "wait"):
@@ -53,13 +78,16 @@ def group(report: DataFrame) -> DataFrame:
     return keyed.groupBy("sides", "tables").agg(F.count("*").alias("n_cycles")).select(text(0).alias("first"), text(1).alias("second"), "tables", "n_cycles")
 
 
-def diagnose(access: DataFrame, traces: dict[str, phases.Trace], statements: DataFrame, indexes: list[Index], use_path: bool = True) -> dict[str, DataFrame]:
-    """Every phase's rows by name: pairs, edges, cycles, decided, report, groups."""
-    edges = phases.conflict_edges(access)
-    cycles = phases.coarse_cycles(edges)
-    decided = decide(cycles, traces, indexes, use_path)
+def diagnose(access: DataFrame, traces: DataFrame, statements: DataFrame, indexes: Sequence[Index], use_path: bool = True, grain: str = "lock", **options) -> dict[str, DataFrame]:
+    """Every phase's rows by name: pairs, edges, cycles, kept, decided, report, groups. Each phase reads what the one before left."""
+    pairs = phases.transaction_edges(access)
+    edges = phases.conflict_edges(access, pairs)
+    kept = phases.simplified(access, edges)
+    cycles = phases.coarse_cycles(phases.conflict_edges(kept.select(*access.columns), pairs))
+    members = lambda: F.array(*(F.struct(F.col(s).alias("t"), F.col(f"hold_{s}").alias("hold"), F.col(f"wait_{s}").alias("wait")) for s in "ab"))
+    decided = as_pairs(decide(cycles.select(members().alias("members")), traces, indexes, use_path, grain, **options))
     found = build(decided, edges, statements)
-    return {"pairs": phases.transaction_edges(access), "edges": edges, "cycles": cycles, "decided": decided, "report": found, "groups": group(found)}
+    return {"pairs": pairs, "edges": edges, "kept": kept, "cycles": cycles, "decided": decided, "report": found, "groups": group(found)}
 
 
 def monolithic(traces: dict[str, phases.Trace], indexes: list[Index], budget: int = 4096) -> tuple[str, int]:
@@ -67,16 +95,16 @@ def monolithic(traces: dict[str, phases.Trace], indexes: list[Index], budget: in
 
     (verdict, alternatives written out); unknown beyond the budget. Grows with the fourth power of a trace's length.
     """
-    options: list[list[Atom]] = []
+    options: list[tuple] = []
     names = sorted(traces)
     for i, a in enumerate(names):
         for b in names[i:]:
             x, y = traces[a], traces[b]
             for hold_a, wait_a, hold_b, wait_b in product(x.statements, x.statements, y.statements, y.statements):
                 if hold_a < wait_a and hold_b < wait_b:
-                    clauses = phases.formula((hold_a, wait_a, hold_b, wait_b), (x, y), indexes)
-                    for choice in product(*clauses) if clauses is not None else ():
-                        options.append([atom for part in choice for atom in part])
+                    needed = phases.formula((hold_a, wait_a, hold_b, wait_b), (x, y), indexes)
+                    if needed is not None:
+                        options.append(tuple(needed))
                         if len(options) > budget:
                             return "unknown", len(options)
-    return (solve([options], budget)[0] if options else "unsat"), len(options)
+    return (solver.decide([solver.Or(tuple(options))], budget)[0] if options else "unsat"), len(options)
