@@ -11,7 +11,8 @@ Signatures meet in the task of their hash; sets with equal signatures form a gro
 In rounds, every set is compared on whole sets with one hub, the member of most groups in the groups it is in (of several
 the one it shares most groups with), as long as the two aren't in one component. Groups that are still divided then make
 up families, and each family is compared within: in pairs of blocks of bounded size, by matrix products that give back
-no more than one link for each set. So every link between different sets is either verified or within a component in the
+no more than one link for each set. Bitmaps of the sets come first: families fall apart into those whose bitmaps may be of
+linked sets, and only these are compared whole. So every link between different sets is either verified or within a component in the
 end, and no list of pairs outgrows the sets.
 """
 
@@ -30,7 +31,9 @@ from lockscope.llm.textbytes import U64, RangeHash, Words, chunks, mix
 SHINGLE = 4
 PERCENT = 85
 BAND_RATIO = 1.4
-SLACK = 1.06  # parts beyond the pigeonhole's need, so that few sets run out of non-empty ones
+#: Parts beyond the pigeonhole's need, so that few sets run out of non-empty ones and need further layouts. Below this
+#: similarity parts hold fewer elements, and more of them are spare.
+SLACK, SLACK_BELOW, SPARE_BELOW = 1.06, 1.15, 85
 LAYOUTS = 8
 FLUSH_BYTES = 48 << 20
 
@@ -41,6 +44,7 @@ HUB_ROUNDS = 2
 MARKS = 1 << 24  # bits that sift texts by key
 STRIP = 512  # elements of one matrix product
 BLOCK = 1024  # sets that a task compares with as many others
+BITS = 4096  # of the bitmap of a set: a bit for each remainder that some element leaves
 
 
 class Bands:
@@ -48,6 +52,7 @@ class Bands:
 
     def __init__(self, percent: int, ratio: float = BAND_RATIO, most: int = 1 << 31):
         self.percent = percent
+        self.slack = SLACK if percent >= SPARE_BELOW else SLACK_BELOW
         low = [1]
         while low[-1] <= most:
             low.append(max(low[-1] + 1, int(low[-1] * ratio)))
@@ -78,9 +83,9 @@ class Layout:
         return differences // 2 + 1
 
     @staticmethod
-    def parts(differences: np.ndarray) -> np.ndarray:
+    def parts(differences: np.ndarray, slack: float) -> np.ndarray:
         need = differences // 2 + 1
-        return np.where(need == 1, 1, np.ceil(need * SLACK).astype(np.int64) + 1)
+        return np.where(need == 1, 1, np.ceil(need * slack).astype(np.int64) + 1)
 
 
 def sign(row: np.ndarray, element: np.ndarray, sizes: np.ndarray, bands: Bands) -> tuple[np.ndarray, np.ndarray]:
@@ -95,7 +100,7 @@ def sign(row: np.ndarray, element: np.ndarray, sizes: np.ndarray, bands: Bands)
                 break
             b = band[rows]
             k = bands.differences(b)
-            n1, need = Layout.parts(k), Layout.need(k)
+            n1, need = Layout.parts(k, bands.slack), Layout.need(k)
             size = sizes[rows]
             begin = np.r_[0, np.cumsum(3 * n1)]
             at = np.repeat(first[rows] - np.r_[0, np.cumsum(size)[:-1]], size) + np.arange(int(size.sum()))
@@ -276,23 +281,29 @@ def _sifted(rows: DataFrame, keys: DataFrame) -> DataFrame:
     return X.mapped(rows, sift, rows.schema)
 
 
+def _bitmaps(h: np.ndarray, sizes: np.ndarray) -> list[bytes]:
+    out = np.zeros((len(sizes), BITS), dtype=bool)
+    out[np.repeat(np.arange(len(sizes)), sizes), (mix(h + U64(13)) % U64(BITS)).astype(np.int64)] = True
+    return [x.tobytes() for x in np.packbits(out, axis=1)]
+
+
 def _sets_of(docs: DataFrame, keys: DataFrame, width: int) -> DataFrame:
-    """(key, elements) of the documents named. Rows of one key hold one text; one of them is read."""
+    """(key, elements, bits) of the documents named. Rows of one key hold one text; one of them is read."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for rows, data, offsets in chunks(b, "text"):
                 _, h, sizes = shingle_sets(data, offsets, width)
                 elements = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(sizes)].astype(np.int32)), pa.array(h.view(np.int64)))
-                yield pa.record_batch([b.column("key")[rows], elements], names=["key", "elements"])
+                yield pa.record_batch([b.column("key")[rows], elements, pa.array(_bitmaps(h, sizes), type=pa.binary())], names=["key", "elements", "bits"])
 
     some = _sifted(docs.select("key", "text"), keys).join(keys.hint("shuffle_hash"), "key", "left_semi")
-    return X.mapped(some.dropDuplicates(["key"]), run, "key long, elements array<long>")
+    return X.mapped(some.dropDuplicates(["key"]), run, "key long, elements array<long>, bits binary")
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Those pairs (a, b) whose sets are similar enough."""
-    sets = _sifted(sets, pairs.select(F.explode(F.array("a", "b")).alias("key")))
+    sets = _sifted(sets.select("key", "elements"), pairs.select(F.explode(F.array("a", "b")).alias("key")))
     left = sets.select(F.col("key").alias("a"), F.col("elements").alias("x"))
     right = sets.select(F.col("key").alias("b"), F.col("elements").alias("y"))
     both = F.size(F.array_intersect("x", "y"))
@@ -366,9 +377,13 @@ def _linked(groups: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     if not known.limit(1).count():
         return labels
     families = components(known.join(known.groupBy("group").agg(F.min("key").alias("b")), "group").select(F.col("key").alias("a"), "b").distinct())
-    families = families.select(F.col("node").alias("key"), F.col("label").alias("family")).join(known.select("key", "label").distinct(), "key")
-    placed = X.stored(_placed(families))
-    links = X.stored(placed.join(sets, "key").groupBy("family", "x", "y").applyInArrow(lambda table: _block_links(table, percent), "a long, b long").distinct())
+    named = lambda found: found.select(F.col("node").alias("key"), F.col("label").alias("family")).join(known.select("key", "label").distinct(), "key")
+    placed = X.stored(_placed(named(families)))
+    near = X.stored(placed.join(sets.select("key", "bits"), "key").join(groups.select("key", "n").distinct(), "key").groupBy("family", "x", "y").applyInArrow(lambda table: _near_by_bits(table, percent), "a long, b long").distinct())
+    if not near.limit(1).count():
+        return labels
+    placed = X.stored(_placed(named(components(near))))
+    links = X.stored(placed.select("key", "family", "x", "y").join(sets.select("key", "elements"), "key").groupBy("family", "x", "y").applyInArrow(lambda table: _block_links(table, percent), "a long, b long").distinct())
     return _relabel(labels, links) if links.limit(1).count() else labels
 
 
@@ -389,7 +404,30 @@ def _placed(families: DataFrame, block: int = BLOCK) -> DataFrame:
     # blocks of members are numbered down from -1, blocks of others up from 0
     meets = F.when(F.col("is_main"), F.sequence(F.lit(0), F.col("others") - 1)).otherwise(F.array_remove(F.sequence(-F.col("mains"), F.col("others") - 1), F.col("own")))
     own = own.withColumn("own", F.when(F.col("is_main"), -1 - F.col("own")).otherwise(F.col("own"))).withColumn("other", F.explode(meets))
-    return own.select("key", "family", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"))
+    return own.select("key", "family", "label", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"))
+
+
+def _near_by_bits(table: pa.Table, percent: int) -> pa.Table:
+    """Sets of a pair of blocks that may be linked, though of different components so far, as stars over a component each.
+
+    Two sets differ in at least as many elements as their bitmaps do in bits. Where that is more than linked sets of
+    their sizes can differ in, they aren't linked. A bitmap is a small part of a set, and what it leaves decides which
+    sets are compared whole.
+    """
+    table = table.combine_chunks()
+    keys, label, sizes = (table.column(c).to_numpy() for c in ("key", "label", "n"))
+    n = len(keys)
+    bits = np.unpackbits(np.frombuffer(b"".join(table.column("bits").to_pylist()), dtype=np.uint8).reshape(n, BITS // 8), axis=1)
+    count = bits.sum(axis=1, dtype=np.int64)
+    common = np.zeros((n, n), dtype=np.float32)
+    for at in range(0, BITS, STRIP):
+        part = bits[:, at : at + STRIP].astype(np.float32)
+        common += part @ part.T
+    linked = np.empty((n, n), dtype=bool)
+    for i in range(n):
+        apart = count[i] + count - 2 * common[i].astype(np.int64)
+        linked[i] = (apart * (100 + percent) <= (sizes[i] + sizes.astype(np.int64)) * (100 - percent)) & (label != label[i])
+    return _stars(keys, linked)
 
 
 def _block_links(table: pa.Table, percent: int) -> pa.Table:
@@ -400,7 +438,6 @@ def _block_links(table: pa.Table, percent: int) -> pa.Table:
     """
     table = table.combine_chunks()
     keys = table.column("key").to_numpy()
-    order = np.argsort(keys)
     lists = table.column("elements").combine_chunks()
     flat, bounds = lists.flatten().to_numpy(), lists.offsets.to_numpy() - lists.offsets[0].as_py()
     sizes = np.diff(bounds)
@@ -436,6 +473,13 @@ def _block_links(table: pa.Table, percent: int) -> pa.Table:
     for i in range(n):
         linked[i] = 100 * common[i].astype(np.int64) >= percent * (sizes[i] + sizes - common[i].astype(np.int64))
     del common
+    return _stars(keys, linked)
+
+
+def _stars(keys: np.ndarray, linked: np.ndarray) -> pa.Table:
+    """(a, b): each key with the least of its component, if that is another."""
+    n = len(keys)
+    order = np.argsort(keys)
     label = np.empty(n, dtype=np.int64)
     label[order] = np.arange(n)
     while True:
