@@ -35,7 +35,7 @@ BAND_RATIO = 1.4
 #: similarity parts hold fewer elements, and more of them are spare.
 SLACK, SLACK_BELOW, SPARE_BELOW = 1.06, 1.15, 85
 LAYOUTS = 8
-FLUSH_BYTES = 48 << 20
+FLUSH_BYTES = 12 << 20
 
 _SETS = ("i8", "i4", "u8", "u8")  # key, size, two halves of the set's digest
 _SIGNED = ("u8", "i8")  # signature, key
