@@ -328,3 +328,86 @@ def test_private_many_loose_spans():
     for text, kind in (("call 212-555-1234 or", "phone"), ("call (212) 555-1234 today", "phone"), ("write jane (at) mail (dot) org", "email")):
         assert [k for k, *_ in m.spans(text)[1]] == [kind], text
     assert m.spans("server 300.400.500.600 and sums of 10 000 000")[1] == []
+
+
+def test_words_of_any_length_against_the_plain_recursion():
+    rng = random.Random(9)
+    pieces = language.Segmenter(["▁", "▁a", "a", "b", "ab", "ba", "aab", "bbbb", "abababababab"[:12]]).pieces
+    table = np.array([[rng.uniform(0.01, 0.2) for _ in range(2)] for _ in pieces] + [[0, 0], [language.UNKNOWN] * 2])
+    model = language.LanguageModel(["x", "y"], pieces, table)
+    words = ["".join(rng.choice("aabbc") for _ in range(n)) for n in (1, 2, 11, 12, 13, 38, 39, 40, 41, 79, 80, 81, 97, 200, 1000)]
+
+    def plain(word, k):
+        word = "▁" + word
+        logs = [0.0]
+        for j in range(1, len(word) + 1):
+            terms = []
+            for i in range(max(0, j - language.LONGEST_PIECE), j):
+                p = table[pieces.index(word[i:j])][k] if word[i:j] in pieces else language.UNKNOWN if j - i == 1 else 0
+                if p:
+                    terms.append(logs[i] + np.log(p))
+            logs.append(np.logaddexp.reduce(terms))
+        return logs[-1]
+
+    got = language.word_likelihoods(words, model, model.segmenter())
+    assert got == pytest.approx(np.array([[plain(w, k) for k in range(2)] for w in words]), rel=1e-9)
+
+
+@pytest.mark.parametrize("range_rows", [100_000, 150])
+def test_packing_places_as_best_fit(spark, range_rows):
+    from bisect import bisect_left, insort
+
+    rng = random.Random(12)
+    sizes = [min(64, max(1, int(rng.lognormvariate(2.5, 1.2)))) for _ in range(800)]
+    gaps, count = [], 0
+    for n in sorted(sizes, reverse=True):
+        at = bisect_left(gaps, n)
+        room = gaps.pop(at) if at < len(gaps) else 64
+        count += room == 64 and at == len(gaps)
+        if room > n:
+            insort(gaps, room - n)
+    rows = packing.placements(spark.createDataFrame(list(enumerate(sizes)), "uid long, length long"), 64, range_rows).collect()
+    places = defaultdict(list)
+    for r in rows:
+        places[r["sequence_id"]].append((r["offset"], sizes[r["uid"]]))
+    assert sorted(r["uid"] for r in rows) == list(range(800))
+    for p in places.values():
+        assert all(o == sum(n for _, n in sorted(p)[:k]) for k, (o, _) in enumerate(sorted(p))) and sum(n for _, n in p) <= 64
+    bound = -(-sum(sizes) // 64)
+    assert bound <= len(places) <= (bound + 1 if range_rows > 800 else 1.03 * bound + 1)
+
+
+def test_meeting_ranks():
+    assert packing.meeting_ranks({0: 5, 1: 2}, {1: 3, 2: 4}) == [(0, 0, 3, 1, 0), (1, 0, 2, 2, 0), (0, 3, 2, 2, 2)]
+
+
+def test_neighbours_clustered_in_one_shard():
+    rng = np.random.default_rng(6)
+    v = (rng.normal(size=(50, 32)) * 2)[rng.integers(0, 50, 5000)] + rng.normal(size=(5000, 32)) * 0.3
+    v *= np.exp(rng.normal(size=5000) * 0.3)[:, None]
+    asked = np.arange(0, 5000, 100)
+    q, found, _ = neighbours.Shard(np.arange(5000), v, 20).query(asked, v[asked], 20, neighbours.BEAM * 2)
+    hits = []
+    for i in asked:
+        s = v @ v[i]
+        s[i] = -np.inf
+        hits.append(len(set(np.argsort(-s)[:20]) & set(found[q == i].tolist())) / 20)
+    assert np.mean(hits) >= 0.95 and min(hits) > 0
+
+
+def test_text_ids(spark):
+    rows = [("b", "one two three four five"), ("a", "one two three four five"), (None, "x")]
+    d = spark.createDataFrame(rows, "doc_id string, text string")
+    got = {(r["doc_id"], r["component_id"]) for r in jaccard_join.link(d).collect()}
+    assert got == {("a", "a"), ("b", "a"), (None, None)}
+
+
+def test_pipeline_rows_without_ids(spark):
+    import corpus_pipeline as P
+
+    text = "a few plain words that nobody has written before in just this order of things"
+    rows = [(1, text, "en", "s", 3), (None, text, "en", "s", 3), (None, "others entirely " * 9, "en", "s", 3), (2, None, "en", "s", 0)]
+    d = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    got = sorted((r["doc_id"] or -1, (r["text"] or "")[:6]) for r in P.one_of_similar(spark, d, "").collect())
+    assert got == [(-1, "others"), (1, "a few "), (2, "")]
+    assert P.one_of_similar(spark, d.limit(0), "").columns == d.columns and not P.one_of_similar(spark, d.limit(0), "").count()
