@@ -126,18 +126,18 @@ COUNTED = ("f1", "f2", "f3", "f9")  # rows that carry a count
 
 
 def ablation(spark: SparkSession, folder: str, table: dict) -> DataFrame:
-    """Conflicts left with no fix, with all, and with all but one."""
+    """Conflicts without any fix, and of them those that each fix addresses. Nothing is run again with a fix in place."""
     parts = [table[q][0](spark, folder).agg(F.lit(f).alias("fix"), F.coalesce(F.sum("n_pairs") if f in COUNTED else F.count("*"), F.lit(0)).cast("long").alias("n")) for f, q in FIXES.items()]
     n = parts[0]
     for p in parts[1:]:
         n = n.unionByName(p)
-    rows = F.array(F.struct(F.lit("none").alias("config"), F.col("n").alias("left")), F.struct(F.lit("all").alias("config"), F.lit(0).cast("long").alias("left")), F.struct(F.concat(F.lit("all but "), "fix").alias("config"), F.col("n").alias("left")))
+    rows = F.array(F.struct(F.lit("none").alias("config"), F.col("n").alias("left")), F.struct(F.concat(F.lit("addressed by "), "fix").alias("config"), F.col("n").alias("left")))
     return n.select(F.inline(rows)).groupBy("config").agg(F.sum("left").alias("conflicts"))
 
 
 def ablation_sql(table: dict) -> str:
     counts = " UNION ALL ".join(f"SELECT '{f}' AS fix, {'coalesce(sum(n_pairs), 0)' if f in COUNTED else 'count(*)'} AS n FROM ({table[q][1]})" for f, q in FIXES.items())
-    return f"WITH fixes AS ({counts}) SELECT 'none' AS config, CAST(sum(n) AS BIGINT) AS conflicts FROM fixes UNION ALL SELECT 'all', 0 UNION ALL SELECT 'all but ' || fix, CAST(n AS BIGINT) FROM fixes"
+    return f"WITH fixes AS ({counts}) SELECT 'none' AS config, CAST(sum(n) AS BIGINT) AS conflicts FROM fixes UNION ALL SELECT 'addressed by ' || fix, CAST(n AS BIGINT) FROM fixes"
 
 
 ISSUED = """, last AS (SELECT txn, arg_max(event_type || ':' || event_id, event_id) AS naive FROM t GROUP BY 1),

@@ -57,11 +57,27 @@ def feasible_pairs(spark: SparkSession, folder: str) -> DataFrame:
     return a.alias("x").join(a.alias("y"), "p").where("x.o < y.o").groupBy(F.col("x.o").alias("a"), F.col("y.o").alias("b")).agg(F.count("*").alias("shared"))
 
 
+def opposite_ranks(a: DataFrame, txn: str, key: str) -> DataFrame:
+    """(a, b) of transactions that take two common keys in opposite order, from (txn, key, rk).
+
+    Pairs are summed up as they meet, by count and outermost matches, which settles all that share two keys. Only those
+    that share more are met again, to look at every match.
+    """
+    on = lambda extra: [F.col(f"x.{key}") == F.col(f"y.{key}"), *extra]
+    met = a.alias("x").join(a.alias("y"), on([F.col(f"x.{txn}") < F.col(f"y.{txn}")]))
+    ids = [F.col(f"x.{txn}").alias("a"), F.col(f"y.{txn}").alias("b")]
+    place = F.struct(F.col("x.rk").alias("ra"), F.col("y.rk").alias("rb"))
+    n = met.groupBy(*ids).agg(F.count("*").alias("n"), F.min(place).alias("lo"), F.max(place).alias("hi")).where("n > 1")
+    two = n.where("n = 2 and lo.ra < hi.ra and lo.rb > hi.rb").select("a", "b")
+    more = n.where("n > 2").select("a", "b")
+    again = more.join(a.alias("x"), F.col("a") == F.col(f"x.{txn}")).join(a.alias("y"), on([F.col("b") == F.col(f"y.{txn}")]))
+    lists = again.groupBy("a", "b").agg(F.sort_array(F.collect_list(place)).alias("m"))
+    return two.unionByName(lists.where(F.exists("m", lambda s: F.exists("m", lambda t: (s["ra"] < t["ra"]) & (s["rb"] > t["rb"])))).select("a", "b"))
+
+
 def opposite_order_pairs(spark: SparkSession, folder: str) -> DataFrame:
-    """Order pairs that lock two shared parts in opposite sequence; only pairs sharing two parts are looked at twice."""
-    a = access(spark, folder).select("o", "p", "rk")
-    pairs = a.alias("x").join(a.alias("y"), "p").where("x.o < y.o").groupBy(F.col("x.o").alias("a"), F.col("y.o").alias("b")).agg(F.sort_array(F.collect_list(F.struct(F.col("x.rk").alias("ra"), F.col("y.rk").alias("rb")))).alias("m"))
-    return pairs.where(F.size("m") > 1).where(F.exists("m", lambda s: F.exists("m", lambda t: (s["ra"] < t["ra"]) & (s["rb"] > t["rb"])))).select("a", "b")
+    """Order pairs that lock two shared parts in opposite sequence."""
+    return opposite_ranks(access(spark, folder).select("o", "p", "rk"), "o", "p")
 
 
 def gap_pairs(missing: DataFrame, keys: DataFrame) -> DataFrame:
@@ -101,9 +117,7 @@ def ranked_writes(spark: SparkSession, folder: str, last: bool) -> DataFrame:
 
 def inverted_pairs(ranked: DataFrame) -> DataFrame:
     """Transaction pairs that lock two common rows in opposite sequence."""
-    a = ranked
-    pairs = a.alias("x").join(a.alias("y"), "k").where("x.txn < y.txn").groupBy(F.col("x.txn").alias("a"), F.col("y.txn").alias("b")).agg(F.sort_array(F.collect_list(F.struct(F.col("x.rk").alias("ra"), F.col("y.rk").alias("rb")))).alias("m"))
-    return pairs.where(F.size("m") > 1).where(F.exists("m", lambda s: F.exists("m", lambda t: (s["ra"] < t["ra"]) & (s["rb"] > t["rb"])))).select("a", "b")
+    return opposite_ranks(ranked, "txn", "k")
 
 
 def program_order_pairs(spark: SparkSession, folder: str) -> DataFrame:
