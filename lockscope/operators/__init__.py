@@ -23,7 +23,7 @@ def asof_join(left: DataFrame, right: DataFrame, by: Sequence[str], left_ts: str
     """Every left row with the values of the last right row at or before it; null where none is.
 
     direction: `forward` takes the first right row at or after it, `nearest` the closer of both, the earlier one at equal
-    distance. strict leaves out equal times. A union and windows over both sides: one shuffle, no pair is formed.
+    distance. Null keys form a group of their own, unlike in a join. strict leaves out equal times. A union and windows over both sides: one shuffle, no pair is formed.
     """
     tag = F.lit(1 if strict else 0)
     row = F.struct(F.col(right_ts).alias("_at"), *values)
@@ -46,18 +46,31 @@ def asof_join(left: DataFrame, right: DataFrame, by: Sequence[str], left_ts: str
     return found.select(*by, F.col("_ts").alias(left_ts), *(F.col(f"_kept.{c}").alias(c) for c in keep), *(F.col(f"_row.{v}").alias(v) for v in values))
 
 
+def _before(cells: DataFrame, width: int, levels: int) -> DataFrame:
+    """(cell, before): the greatest top of all cells below, from (cell, top).
+
+    Within ranges of `width` cells first, then between ranges. After all levels one task orders a row for each
+    width ** (levels + 1) keys.
+    """
+    below = lambda *by: F.max("top").over(Window.partitionBy(*by).orderBy("cell").rowsBetween(Window.unboundedPreceding, -1))
+    if not levels:
+        return cells.select("cell", below().alias("before"))
+    outer = cells.withColumn("outer", F.floor(F.col("cell") / width))
+    carried = _before(outer.groupBy(F.col("outer").alias("cell")).agg(F.max("top").alias("top")), width, levels - 1).toDF("outer", "carried")
+    return outer.withColumn("own", below("outer")).join(carried, "outer").select("cell", F.coalesce("own", "carried").alias("before"))
+
+
 def predecessor(missing: DataFrame, keys: DataFrame, key: str, width: int) -> DataFrame:
     """missing (key) with gap: the greatest existing key below it, null where there is none. Keys are integers.
 
     A window over all keys would be one task. Keys fall into ranges of `width` instead; a range's own predecessor is
-    found within it, and the ends of ranges, one row each, are carried over between ranges. Those rows are few as long
-    as width is large against the spacing of keys.
+    found within it, and the ends of ranges, one row each, are carried over between ranges. Null keys are left out.
     """
+    missing, keys = (df.where(F.col(key).isNotNull()) for df in (missing, keys))
     cell = F.floor(F.col(key) / width)
     ends = keys.groupBy(cell.alias("cell")).agg(F.max(key).alias("top"))
     cells = ends.unionByName(missing.select(cell.alias("cell")).distinct().withColumn("top", F.lit(None).cast("long"))).groupBy("cell").agg(F.max("top").alias("top"))
-    # doubling over the ordered list of ranges stays small: one row a range
-    before = cells.withColumn("before", F.max("top").over(Window.orderBy("cell").rowsBetween(Window.unboundedPreceding, -1))).select("cell", "before")
+    before = _before(cells, width, 1)
     both = missing.select(key, cell.alias("cell"), F.lit(True).alias("asks")).unionByName(keys.select(key, cell.alias("cell"), F.lit(False).alias("asks")))
     own = F.max(F.when(~F.col("asks"), F.col(key))).over(Window.partitionBy("cell").orderBy(key).rowsBetween(Window.unboundedPreceding, -1))
     return both.withColumn("own", own).where("asks").join(before, "cell").select(key, F.coalesce("own", "before").alias("gap"))
@@ -75,11 +88,30 @@ def merge_intervals(df: DataFrame, by: Sequence[str], lo: str, hi: str) -> DataF
 
 
 def range_join(points: DataFrame, intervals: DataFrame, by: Sequence[str], point: str, lo: str, hi: str, width: int) -> DataFrame:
-    """Points inside closed intervals of the same `by`: an equi-join on cells of `width`, with the exact test on top."""
+    """Points inside closed intervals of the same `by`: an equi-join on cells of `width`, with the exact test on top.
+
+    A null point, a null end and an interval whose end is below its start match nothing.
+    """
     cells = intervals.withColumn("_cell", F.explode(F.sequence(F.floor(F.col(lo) / width), F.floor(F.col(hi) / width))))
     return points.withColumn("_cell", F.floor(F.col(point) / width)).join(cells, [*by, "_cell"]).where(F.col(point).between(F.col(lo), F.col(hi))).drop("_cell")
 
 
+def overlap_join(left: DataFrame, right: DataFrame, by: Sequence[str], lo: str, hi: str, other_lo: str, other_hi: str, width: int) -> DataFrame:
+    """Pairs of closed intervals of the same `by` that have a point in common, once each.
+
+    Both sides are spread over cells of `width`; a pair counts in the cell of its later start. Null ends match nothing.
+    """
+    cell = lambda c: F.floor(F.col(c) / width)
+    spread = lambda df, a, b: df.where(F.col(a) <= F.col(b)).withColumn("_cell", F.explode(F.sequence(cell(a), cell(b))))
+    both = spread(left, lo, hi).join(spread(right, other_lo, other_hi), [*by, "_cell"])
+    return both.where((F.col(lo) <= F.col(other_hi)) & (F.col(other_lo) <= F.col(hi)) & (F.col("_cell") == F.greatest(cell(lo), cell(other_lo)))).drop("_cell")
+
+
+def hash_sample(df: DataFrame, key: str, digits: str) -> DataFrame:
+    """Rows whose key's MD5 begins with one of these hex digits: a sixteenth each, the same rows in every table and run."""
+    return df.where(F.substring(F.md5(F.col(key).cast("string").cast("binary")), 1, 1).isin(*digits))
+
+
 def top_k(df: DataFrame, by: Sequence[str], order: Sequence[Column], k: int) -> DataFrame:
     """The first k rows of each group in a total order."""
     return df.withColumn("rank", F.row_number().over(Window.partitionBy(*by).orderBy(*order))).where(F.col("rank") <= k)

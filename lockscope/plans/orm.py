@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from lockscope.plans.workloads import lock_requests, transactions
+from lockscope.plans.workloads import lock_requests, opposite_ranks, transactions
 
 EXPLICIT = ("purchase", "signup")
 CHANGES = ("click", *EXPLICIT)
@@ -49,17 +49,10 @@ def trigger_accuracy(spark: SparkSession, folder: str) -> DataFrame:
 
 
 def mixed_order_pairs(spark: SparkSession, folder: str, flush: bool) -> DataFrame:
-    """Transaction pairs that take two conflicting locks in opposite order, reads included; on flush, exclusive ones come last.
-
-    Matches of a pair are swept in one side's order with the greatest place on the other side so far: no match meets another.
-    """
+    """Transaction pairs that take two conflicting locks in opposite order, reads included; on flush, exclusive ones come last."""
     late = (F.col("mode") == "X").cast("int") if flush else F.lit(0)
     r = lock_requests(spark, folder).select("txn", "k", "mode", F.row_number().over(Window.partitionBy("txn").orderBy(late, "at", "k", "mode")).alias("rk"))
-    x, y = r.alias("x"), r.alias("y")
-    m = x.join(y, (F.col("x.k") == F.col("y.k")) & (F.col("x.txn") < F.col("y.txn"))).where("x.mode = 'X' or y.mode = 'X'")
-    m = m.select(F.col("x.txn").alias("a"), F.col("y.txn").alias("b"), F.col("x.rk").alias("left"), F.col("y.rk").alias("right"))
-    earlier = Window.partitionBy("a", "b").orderBy("left").rangeBetween(Window.unboundedPreceding, -1)
-    return m.withColumn("top", F.max("right").over(earlier)).where("top > right").select("a", "b").distinct()
+    return opposite_ranks(r, "txn", "k", "mode")
 
 
 def lifecycle(spark: SparkSession, folder: str) -> DataFrame:

@@ -6,11 +6,13 @@ are counts by contended row wherever the question allows it; pairs are formed on
 
 from __future__ import annotations
 
+from collections.abc import Sequence
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from lockscope.functions import conflicts, pairs_of
-from lockscope.operators import predecessor, sessionize
+from lockscope.operators import predecessor, range_join, sessionize
 from lockscope.sources import read_table
 
 GAP_SECONDS = 12 * 3600
@@ -29,11 +31,28 @@ def guarded_access(spark: SparkSession, folder: str) -> DataFrame:
     return access(spark, folder).join(part.withColumnRenamed("p_partkey", "p"), "p").withColumn("guard", F.col("p_size") >= F.col("q"))
 
 
+def shared_again(rows: DataFrame, by: Sequence[str] = ()) -> DataFrame:
+    """(*by, a, b, p): every part that two orders share beside a lesser one, from (*by, o, p) without repeats.
+
+    Orders meet on two parts at once, so that none meet that share only one, however many hold it. Work grows with the
+    square of an order's parts, not of a part's orders.
+    """
+    x, y = (rows.select(*by, "o", F.col("p").alias(c)) for c in ("p1", "p"))
+    two = x.join(y, [*by, "o"]).where("p1 < p")
+    met = two.withColumnRenamed("o", "a").join(two.withColumnRenamed("o", "b"), [*by, "p1", "p"]).where("a < b")
+    return met.select(*by, "a", "b", "p").distinct()
+
+
+def first_meets(rows: DataFrame, by: Sequence[str] = ()) -> DataFrame:
+    """(*by, p, n_pairs): pairs of orders that meet, each counted at its least common part, from (*by, o, p)."""
+    held = rows.groupBy(*by, "p").agg(pairs_of(F.count("*")).alias("n")).where("n > 0")
+    less = shared_again(rows, by).groupBy(*by, "p").agg((-F.count("*")).alias("n"))
+    return held.unionByName(less).groupBy(*by, "p").agg(F.sum("n").alias("n_pairs")).where("n_pairs > 0")
+
+
 def upgrade_pairs_by_part(spark: SparkSession, folder: str) -> DataFrame:
     """Order pairs that both hold a part shared and both want it exclusively, by least shared part: pairs once each."""
-    a = access(spark, folder).select("o", "p")
-    both = a.alias("x").join(a.alias("y"), "p").where("x.o < y.o").groupBy(F.col("x.o").alias("a"), F.col("y.o").alias("b")).agg(F.min("p").alias("p"))
-    return both.groupBy(F.col("p").alias("part")).agg(F.count("*").alias("n_pairs"))
+    return first_meets(access(spark, folder).select("o", "p")).withColumnRenamed("p", "part")
 
 
 def upgrade_holders_topk(spark: SparkSession, folder: str, k: int = 20) -> DataFrame:
@@ -44,9 +63,7 @@ def upgrade_holders_topk(spark: SparkSession, folder: str, k: int = 20) -> DataF
 
 def guarded_by_part(spark: SparkSession, folder: str) -> DataFrame:
     """As upgrade_pairs_by_part, where the stock guard lets both sides of the shared part through."""
-    a = guarded_access(spark, folder).where("guard").select("o", "p")
-    both = a.alias("x").join(a.alias("y"), "p").where("x.o < y.o").groupBy(F.col("x.o").alias("a"), F.col("y.o").alias("b")).agg(F.min("p").alias("p"))
-    return both.groupBy(F.col("p").alias("part")).agg(F.count("*").alias("n_pairs"))
+    return first_meets(guarded_access(spark, folder).where("guard").select("o", "p")).withColumnRenamed("p", "part")
 
 
 def feasible_pairs(spark: SparkSession, folder: str) -> DataFrame:
@@ -57,22 +74,22 @@ def feasible_pairs(spark: SparkSession, folder: str) -> DataFrame:
     return a.alias("x").join(a.alias("y"), "p").where("x.o < y.o").groupBy(F.col("x.o").alias("a"), F.col("y.o").alias("b")).agg(F.count("*").alias("shared"))
 
 
-def opposite_ranks(a: DataFrame, txn: str, key: str) -> DataFrame:
-    """(a, b) of transactions that take two common keys in opposite order, from (txn, key, rk).
+def opposite_ranks(a: DataFrame, txn: str, key: str, mode: str | None = None) -> DataFrame:
+    """(a, b) of transactions that take two common keys in opposite order, from (txn, key, rk), once each.
 
-    Pairs are summed up as they meet, by count and outermost matches, which settles all that share two keys. Only those
-    that share more are met again, to look at every match.
+    Those that take the lesser key first meet those that take it last, on both keys at once: transactions that share one
+    key only don't meet. Work grows with the square of a transaction's keys, not of a key's transactions. With a mode,
+    a key may be taken in several, and both meetings must be of conflicting modes.
     """
-    on = lambda extra: [F.col(f"x.{key}") == F.col(f"y.{key}"), *extra]
-    met = a.alias("x").join(a.alias("y"), on([F.col(f"x.{txn}") < F.col(f"y.{txn}")]))
-    ids = [F.col(f"x.{txn}").alias("a"), F.col(f"y.{txn}").alias("b")]
-    place = F.struct(F.col("x.rk").alias("ra"), F.col("y.rk").alias("rb"))
-    n = met.groupBy(*ids).agg(F.count("*").alias("n"), F.min(place).alias("lo"), F.max(place).alias("hi")).where("n > 1")
-    two = n.where("n = 2 and lo.ra < hi.ra and lo.rb > hi.rb").select("a", "b")
-    more = n.where("n > 2").select("a", "b")
-    again = more.join(a.alias("x"), F.col("a") == F.col(f"x.{txn}")).join(a.alias("y"), on([F.col("b") == F.col(f"y.{txn}")]))
-    lists = again.groupBy("a", "b").agg(F.sort_array(F.collect_list(place)).alias("m"))
-    return two.unionByName(lists.where(F.exists("m", lambda s: F.exists("m", lambda t: (s["ra"] < t["ra"]) & (s["rb"] > t["rb"])))).select("a", "b"))
+    kept = [c for c in (key, mode, "rk") if c]
+    one, two = (a.select(txn, *(F.col(c).alias(f"{c}_{i}") for c in kept)) for i in (1, 2))
+    taken = one.join(two, txn).where("rk_1 < rk_2")
+    up = taken.where(f"{key}_1 <= {key}_2").alias("x")
+    down = taken.where(f"{key}_1 >= {key}_2").alias("y")
+    meet = (F.col(f"x.{key}_1") == F.col(f"y.{key}_2")) & (F.col(f"x.{key}_2") == F.col(f"y.{key}_1")) & (F.col(f"x.{txn}") != F.col(f"y.{txn}"))
+    if mode:
+        meet &= conflicts(F.col(f"x.{mode}_1"), F.col(f"y.{mode}_2")) & conflicts(F.col(f"x.{mode}_2"), F.col(f"y.{mode}_1"))
+    return up.join(down, meet).select(F.least(f"x.{txn}", f"y.{txn}").alias("a"), F.greatest(f"x.{txn}", f"y.{txn}").alias("b")).distinct()
 
 
 def opposite_order_pairs(spark: SparkSession, folder: str) -> DataFrame:
@@ -159,10 +176,15 @@ def enlarged_ranges(spark: SparkSession, folder: str, constant: int = 25) -> Dat
 def role_cube(spark: SparkSession, folder: str) -> DataFrame:
     """Conflicting order pairs by the calls of both sides (order status), cubed."""
     a = access(spark, folder).select("o", "p")
-    pairs = a.alias("x").join(a.alias("y"), "p").where("x.o < y.o").select(F.col("x.o").alias("a"), F.col("y.o").alias("b")).distinct()
-    role = read_table(spark, folder, "orders", "o_orderkey", "o_orderstatus")
-    r = pairs.join(role.toDF("a", "ra"), "a").join(role.toDF("b", "rb"), "b").select(F.least("ra", "rb").alias("role_1"), F.greatest("ra", "rb").alias("role_2"))
-    return r.cube("role_1", "role_2").agg(F.count("*").alias("n_pairs"), F.grouping_id().cast("long").alias("level"))
+    role = read_table(spark, folder, "orders", "o_orderkey", "o_orderstatus").toDF("o", "role")
+    held = a.join(role, "o").groupBy("p", "role").agg(F.count("*").alias("n"))
+    x, y = (held.select("p", F.col("role").alias(f"role_{i}"), F.col("n").alias(f"n_{i}")) for i in (1, 2))
+    meets = F.when(F.col("role_1") == F.col("role_2"), pairs_of(F.col("n_1"))).otherwise(F.col("n_1") * F.col("n_2"))
+    met = x.join(y, "p").where("role_1 <= role_2").select("role_1", "role_2", meets.alias("n"))
+    again = shared_again(a).join(role.toDF("a", "ra"), "a").join(role.toDF("b", "rb"), "b")
+    less = again.select(F.least("ra", "rb").alias("role_1"), F.greatest("ra", "rb").alias("role_2"), F.lit(-1).cast("long").alias("n"))
+    r = met.unionByName(less).groupBy("role_1", "role_2").agg(F.sum("n").alias("n")).where("n > 0")
+    return r.cube("role_1", "role_2").agg(F.sum("n").alias("n_pairs"), F.grouping_id().cast("long").alias("level"))
 
 
 CALLS_A = ("Register", "Add1", "Add2", "Add3", "Ship", "Payment", "Checkout")
@@ -191,11 +213,14 @@ def symbolic_inputs(spark: SparkSession, folder: str) -> DataFrame:
 
 def funnel(spark: SparkSession, folder: str) -> DataFrame:
     """Pairs left after each phase: all, same row, guard on the row, whole trace feasible. The first is a formula."""
-    orders = access(spark, folder).select("o").distinct().agg(F.count("*").alias("n")).select(F.lit("coarse").alias("phase"), pairs_of(F.col("n")).alias("n_pairs"))
-    row = upgrade_pairs_by_part(spark, folder).agg(F.sum("n_pairs").cast("long").alias("n_pairs")).select(F.lit("same_row").alias("phase"), "n_pairs")
-    guard = guarded_by_part(spark, folder).agg(F.sum("n_pairs").cast("long").alias("n_pairs")).select(F.lit("guarded").alias("phase"), "n_pairs")
-    path = feasible_pairs(spark, folder).agg(F.count("*").alias("n_pairs")).select(F.lit("path").alias("phase"), "n_pairs")
-    return orders.unionByName(row).unionByName(guard).unionByName(path)
+    orders = read_table(spark, folder, "lineitem", "l_orderkey").agg(F.count_distinct("l_orderkey").alias("n")).select(F.lit("coarse").alias("phase"), pairs_of(F.col("n")).alias("n_pairs"))
+    part = read_table(spark, folder, "part", "p_partkey", "p_size").toDF("p", "p_size")
+    g = access(spark, folder).join(part, "p", "left").withColumn("guard", F.col("p_size") >= F.col("q"))
+    g = g.withColumn("whole", F.bool_and("guard").over(Window.partitionBy("o")))
+    phases = F.array_compact(F.array(F.lit("same_row"), F.when(F.col("guard"), "guarded"), F.when(F.col("guard") & F.col("whole"), "path")))
+    met = first_meets(g.select("o", "p", F.explode(phases).alias("phase")), ["phase"]).select("phase", "n_pairs")
+    none = spark.createDataFrame([("same_row", 0), ("guarded", 0), ("path", 0)], "phase string, n_pairs long")
+    return orders.unionByName(met.unionByName(none).groupBy("phase").agg(F.sum("n_pairs").alias("n_pairs")))
 
 
 def lock_requests(spark: SparkSession, folder: str) -> DataFrame:
@@ -208,10 +233,16 @@ def lock_requests(spark: SparkSession, folder: str) -> DataFrame:
 
 
 def waits(spark: SparkSession, folder: str) -> DataFrame:
-    """A request waits for an earlier one of another open transaction on the same row, if their modes conflict."""
+    """A request waits for an earlier one of another open transaction on the same row, if their modes conflict.
+
+    Requests meet in cells of row and time, so that only spans about the same time meet, however long the log of a row.
+    """
+    micros = lambda c: F.unix_micros(F.col(c).cast("timestamp"))
     r = lock_requests(spark, folder)
-    meet = (F.col("w.k") == F.col("h.k")) & (F.col("w.txn") != F.col("h.txn")) & (F.col("h.at") < F.col("w.at")) & (F.col("w.at") <= F.col("h.finish")) & conflicts(F.col("w.mode"), F.col("h.mode"))
-    return r.alias("w").join(r.alias("h"), meet).select(F.col("w.txn").alias("waiter"), F.col("h.txn").alias("holder"), F.col("w.at").alias("asked"), F.col("h.at").alias("held"), F.col("w.begin").alias("waiter_begin"), F.col("h.begin").alias("holder_begin"), F.col("h.finish").alias("holder_finish"))
+    asks = r.select("k", F.col("txn").alias("waiter"), F.col("mode").alias("wanted"), F.col("at").alias("asked"), F.col("begin").alias("waiter_begin"), micros("at").alias("_ask"))
+    holds = r.select("k", F.col("txn").alias("holder"), F.col("mode").alias("has"), F.col("at").alias("held"), F.col("begin").alias("holder_begin"), F.col("finish").alias("holder_finish"), micros("at").alias("_from"), micros("finish").alias("_to"))
+    met = range_join(asks, holds, ["k"], "_ask", "_from", "_to", GAP_SECONDS * 1_000_000)
+    return met.where((F.col("waiter") != F.col("holder")) & (F.col("held") < F.col("asked")) & conflicts(F.col("wanted"), F.col("has"))).drop("k", "wanted", "has", "_ask", "_from", "_to")
 
 
 def wait_edges(spark: SparkSession, folder: str) -> DataFrame:
