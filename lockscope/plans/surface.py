@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+import re
+from collections.abc import Iterator
 from functools import partial
 
-from pyspark.sql import DataFrame, SparkSession
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from lockscope.operators import asof_join, merge_intervals, range_join, sessionize, top_k
+from lockscope.operators import asof_join, hash_sample, merge_intervals, overlap_join, range_join, sessionize, top_k
 from lockscope.plans import orm, workloads as W
 from lockscope.sources import read_table
 
@@ -121,6 +125,96 @@ def closed_forms(spark: SparkSession, _: str) -> DataFrame:
     )
 
 
+def cube(spark: SparkSession, folder: str) -> DataFrame:
+    o = read_table(spark, folder, "orders", "o_orderstatus", "o_orderpriority")
+    return o.cube("o_orderstatus", "o_orderpriority").agg(F.count("*").alias("n"), F.grouping_id().cast("long").alias("level"))
+
+
+def grouping_sets(spark: SparkSession, folder: str) -> DataFrame:
+    """Orders by status and by priority, but not by both, and all."""
+    o = read_table(spark, folder, "orders", "o_orderstatus", "o_orderpriority")
+    status, priority = F.col("o_orderstatus"), F.col("o_orderpriority")
+    return o.groupingSets([[status], [priority], []], status, priority).agg(F.count("*").alias("n"), F.grouping_id().cast("long").alias("level"))
+
+
+def unpivot(spark: SparkSession, folder: str) -> DataFrame:
+    return pivot(spark, folder).unpivot("o_orderpriority", ["F", "O", "P"], "status", "n")
+
+
+def unmatched(spark: SparkSession, folder: str) -> DataFrame:
+    """Orders by customer, of each customer's one less."""
+    o = read_table(spark, folder, "orders", "o_custkey").select(F.col("o_custkey").alias("k"))
+    return o.exceptAll(read_table(spark, folder, "customer", "c_custkey").select(F.col("c_custkey").alias("k")))
+
+
+def latest_orders(spark: SparkSession, folder: str) -> DataFrame:
+    """Each customer with a correlated subquery over its orders."""
+    c = read_table(spark, folder, "customer", "c_custkey")
+    o = read_table(spark, folder, "orders", "o_custkey", "o_orderkey")
+    own = o.where(F.col("o_custkey") == F.col("c_custkey").outer()).select(F.count("*").alias("n_orders"), F.max("o_orderkey").alias("latest"))
+    return c.lateralJoin(own)
+
+
+def ranks(spark: SparkSession, folder: str) -> DataFrame:
+    """Places of a customer's orders: with ties, without gaps, by quarters, and the orders before and after."""
+    o = read_table(spark, folder, "orders", "o_custkey", "o_orderkey", "o_orderpriority")
+    tied, total = Window.partitionBy("o_custkey").orderBy("o_orderpriority"), Window.partitionBy("o_custkey").orderBy("o_orderkey")
+    long = {"rank": F.rank().over(tied), "dense": F.dense_rank().over(tied), "quarter": F.ntile(4).over(total)}
+    return o.select("o_orderkey", *(c.cast("long").alias(n) for n, c in long.items()), F.lag("o_orderkey").over(total).alias("earlier"), F.lead("o_orderkey").over(total).alias("later"))
+
+
+def distinct_holders(spark: SparkSession, folder: str) -> DataFrame:
+    o = read_table(spark, folder, "orders", "o_orderstatus", "o_custkey")
+    return o.groupBy("o_orderstatus").agg(F.count_distinct("o_custkey").alias("customers"))
+
+
+def lock_modes(spark: SparkSession, folder: str) -> DataFrame:
+    """Events by the mode of lock they ask for, by a function in SQL that the planner inlines."""
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION lock_mode(kind STRING) RETURNS STRING RETURN CASE WHEN kind IN ('signup', 'purchase') THEN 'X' WHEN kind = 'error' THEN 'none' ELSE 'S' END")
+    return read_table(spark, folder, "events", "event_type").groupBy(F.call_function("lock_mode", "event_type").alias("mode")).agg(F.count("*").alias("n"))
+
+
+class Parameters:
+    """name and value of every query parameter of a url."""
+
+    def eval(self, url: str) -> Iterator[tuple[str, str]]:
+        found = re.search(r"\?([^#]*)", url or "")
+        for kv in found[1].split("&") if found else ():
+            if "=" in kv:
+                yield tuple(kv.split("=")[:2])
+
+
+def url_parameters(spark: SparkSession, folder: str) -> DataFrame:
+    """Query parameters of each page by a table function, beside its page."""
+    parameters = F.udtf(Parameters, returnType="name string, value string")
+    return read_table(spark, folder, "pages", "page_id", "url").lateralJoin(parameters(F.col("url").outer())).select("page_id", "name", "value")
+
+
+def bought_after_view(spark: SparkSession, folder: str) -> DataFrame:
+    """Of each user's purchases those at or after a view of theirs: both kinds of a user in one call, neither joined."""
+    e = read_table(spark, folder, "events", "user_id", "ts", "event_type").select(F.col("user_id").cast("long").alias("user_id"), F.unix_micros(F.col("ts").cast("timestamp")).alias("at"), "event_type")
+
+    def count(key: tuple, buys: pa.Table, views: pa.Table) -> pa.Table:
+        seen = np.sort(views.column("at").to_numpy())
+        after = np.searchsorted(seen, buys.column("at").to_numpy(), side="right") > 0
+        return pa.table({"user_id": pa.array([key[0].as_py()], pa.int64()), "n_buys": pa.array([len(after)], pa.int64()), "n_after": pa.array([int(after.sum())], pa.int64())})
+
+    by = lambda kind: e.where(F.col("event_type") == kind).select("user_id", "at").groupBy("user_id")
+    return by("purchase").cogroup(by("view")).applyInArrow(count, "user_id long, n_buys long, n_after long")
+
+
+def overlaps(spark: SparkSession, folder: str) -> DataFrame:
+    """Ranges around every third size against ranges around every fourth, of the same brand."""
+    part = read_table(spark, folder, "part", "p_size", "p_brand")
+    x = part.where("p_size % 3 = 0").select("p_brand", F.col("p_size").alias("lo"), (F.col("p_size") + 2).alias("hi")).distinct()
+    y = part.where("p_size % 4 = 1").select("p_brand", F.col("p_size").alias("lo_2"), (F.col("p_size") + 1).alias("hi_2")).distinct()
+    return overlap_join(x, y, ["p_brand"], "lo", "hi", "lo_2", "hi_2", 4).groupBy("p_brand").agg(F.count("*").alias("n"))
+
+
+def sample(spark: SparkSession, folder: str) -> DataFrame:
+    return hash_sample(read_table(spark, folder, "orders", "o_orderkey"), "o_orderkey", "07")
+
+
 FIXES = {"f1": "w03_register_gap_pairs", "f2": "w04_missing_label_gaps", "f3": "w05_empty_item_gaps", "f5": "w07_cart_neighbour_pairs", "f6": "w08_address_pairs", "f9": "w01_upgrade_pairs_by_part", "f10": "w02_opposite_order_pairs"}
 COUNTED = ("f1", "f2", "f3", "f9")  # rows that carry a count
 
@@ -173,6 +267,22 @@ def table(sql: dict[str, str]) -> dict:
         "op_islands": (islands, """WITH s AS (SELECT p_brand, p_size AS lo, p_size + 2 AS hi FROM part WHERE p_size % 4 < 2), r AS (SELECT *, max(hi) OVER (PARTITION BY p_brand ORDER BY lo, hi ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS reach FROM s),
  i AS (SELECT *, sum(CASE WHEN reach IS NULL OR lo > reach THEN 1 ELSE 0 END) OVER (PARTITION BY p_brand ORDER BY lo, hi RANGE UNBOUNDED PRECEDING) AS n FROM r) SELECT p_brand, min(lo) AS lo, max(hi) AS hi FROM i GROUP BY p_brand, n"""),
         "op_rollup": (rollup, "SELECT o_orderstatus, o_orderpriority, count(*) AS n, CAST(grouping(o_orderstatus, o_orderpriority) AS BIGINT) AS level FROM orders GROUP BY ROLLUP (o_orderstatus, o_orderpriority)"),
+        "op_cube": (cube, "SELECT o_orderstatus, o_orderpriority, count(*) AS n, CAST(grouping(o_orderstatus, o_orderpriority) AS BIGINT) AS level FROM orders GROUP BY CUBE (o_orderstatus, o_orderpriority)"),
+        "op_grouping_sets": (grouping_sets, "SELECT o_orderstatus, o_orderpriority, count(*) AS n, CAST(grouping(o_orderstatus, o_orderpriority) AS BIGINT) AS level FROM orders GROUP BY GROUPING SETS ((o_orderstatus), (o_orderpriority), ())"),
+        "op_unpivot": (unpivot, "SELECT o_orderpriority, s.status, count(*) FILTER (o_orderstatus = s.status) AS n FROM orders, (VALUES ('F'), ('O'), ('P')) s(status) GROUP BY 1, 2"),
+        "op_except_all": (unmatched, "SELECT o_custkey AS k FROM orders EXCEPT ALL SELECT c_custkey FROM customer"),
+        "op_lateral": (latest_orders, "SELECT c_custkey, n_orders, latest FROM customer, LATERAL (SELECT count(*) AS n_orders, max(o_orderkey) AS latest FROM orders WHERE o_custkey = c_custkey)"),
+        "op_ranks": (ranks, """SELECT o_orderkey, rank() OVER t AS rank, dense_rank() OVER t AS dense, ntile(4) OVER u AS quarter, lag(o_orderkey) OVER u AS earlier, lead(o_orderkey) OVER u AS later
+ FROM orders WINDOW t AS (PARTITION BY o_custkey ORDER BY o_orderpriority), u AS (PARTITION BY o_custkey ORDER BY o_orderkey)"""),
+        "op_distinct": (distinct_holders, "SELECT o_orderstatus, count(DISTINCT o_custkey) AS customers FROM orders GROUP BY 1"),
+        "op_sql_function": (lock_modes, "SELECT CASE WHEN event_type IN ('signup', 'purchase') THEN 'X' WHEN event_type = 'error' THEN 'none' ELSE 'S' END AS mode, count(*) AS n FROM events GROUP BY 1"),
+        "op_udtf": (url_parameters, r"""SELECT page_id, split_part(kv, '=', 1) AS name, split_part(kv, '=', 2) AS value
+ FROM (SELECT page_id, unnest(string_split(regexp_extract(url, '\?([^#]*)', 1), '&')) AS kv FROM pages) WHERE kv LIKE '%=%'"""),
+        "op_cogroup": (bought_after_view, """WITH f AS (SELECT user_id, min(ts) AS seen FROM events WHERE event_type = 'view' GROUP BY 1) SELECT user_id, count(*) FILTER (event_type = 'purchase') AS n_buys,
+ count(*) FILTER (event_type = 'purchase' AND seen <= ts) AS n_after FROM events LEFT JOIN f USING (user_id) WHERE event_type IN ('purchase', 'view') GROUP BY 1"""),
+        "op_interval_overlap": (overlaps, """WITH x AS (SELECT DISTINCT p_brand, p_size AS lo, p_size + 2 AS hi FROM part WHERE p_size % 3 = 0), y AS (SELECT DISTINCT p_brand, p_size AS lo, p_size + 1 AS hi FROM part WHERE p_size % 4 = 1)
+ SELECT x.p_brand, count(*) AS n FROM x JOIN y ON x.p_brand = y.p_brand AND x.lo <= y.hi AND y.lo <= x.hi GROUP BY 1"""),
+        "op_sampling": (sample, "SELECT o_orderkey FROM orders WHERE substr(md5(CAST(o_orderkey AS VARCHAR)), 1, 1) IN ('0', '7')"),
         "op_pivot": (pivot, """SELECT o_orderpriority, count(*) FILTER (o_orderstatus = 'F') AS "F", count(*) FILTER (o_orderstatus = 'O') AS "O", count(*) FILTER (o_orderstatus = 'P') AS "P" FROM orders GROUP BY 1"""),
         "op_intersect": (common_pairs, f"SELECT a, b FROM ({sql['PROGRAM']}) INTERSECT SELECT a, b FROM ({sql['FLUSH']})"),
         "op_topk_per_group": (first_orders, "SELECT o_custkey, o_orderkey, rank FROM (SELECT o_custkey, o_orderkey, row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) AS rank FROM orders) WHERE rank <= 2"),

@@ -21,7 +21,8 @@ GAP_SECONDS = 12 * 3600
 def access(spark: SparkSession, folder: str) -> DataFrame:
     """(o, p, q, rk): each order locks each of its parts once; rk is the place in the order's access sequence."""
     lines = read_table(spark, folder, "lineitem", "l_orderkey", "l_partkey", "l_linenumber", "l_quantity")
-    one = lines.groupBy(F.col("l_orderkey").alias("o"), F.col("l_partkey").alias("p")).agg(F.max("l_quantity").alias("q"), F.min("l_linenumber").alias("line"))
+    # dealt by order once: the sum, the window and joins within an order then need no other shuffle
+    one = lines.repartition("l_orderkey").groupBy(F.col("l_orderkey").alias("o"), F.col("l_partkey").alias("p")).agg(F.max("l_quantity").alias("q"), F.min("l_linenumber").alias("line"))
     return one.select("o", "p", "q", F.row_number().over(Window.partitionBy("o").orderBy("line", "p")).alias("rk"))
 
 

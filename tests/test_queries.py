@@ -51,6 +51,51 @@ def test_asof_and_intervals(spark):
     assert sorted(r["p"] for r in range_join(points, spans, ["k"], "p", "lo", "hi", 2).collect()) == [3, 3, 8]
 
 
+def test_operator_edges(spark):
+    from lockscope.operators import overlap_join, predecessor, range_join
+
+    import random
+
+    rng = random.Random(5)
+    keys, asked = sorted(rng.sample(range(-5000, 5000), 60)), sorted(rng.sample(range(-5000, 5000), 90))
+    frame = lambda xs: spark.createDataFrame([(x,) for x in [*xs, None]], "k long")
+    got = {r["k"]: r["gap"] for r in predecessor(frame(asked), frame(keys), "k", 4).collect()}
+    assert got == {a: max((k for k in keys if k < a), default=None) for a in asked}
+    span = lambda n: [("a", lo, lo + rng.randrange(9)) for lo in (rng.randrange(40) for _ in range(n))]
+    left, right = span(30), span(30)
+    x = spark.createDataFrame([*left, ("a", None, 3), ("a", 9, 2)], "k string, lo int, hi int")
+    y = spark.createDataFrame([*right, ("a", 1, None)], "k string, lo_2 int, hi_2 int")
+    want = sorted((l[1], l[2], r[1], r[2]) for l in left for r in right if l[1] <= r[2] and r[1] <= l[2])
+    assert sorted((r["lo"], r["hi"], r["lo_2"], r["hi_2"]) for r in overlap_join(x, y, ["k"], "lo", "hi", "lo_2", "hi_2", 4).collect()) == want
+    assert range_join(spark.createDataFrame([("a", 1), ("a", None)], "k string, p int"), x, ["k"], "p", "lo", "hi", 4).where("lo is null or hi < lo or p is null").count() == 0
+
+
+def test_first_meets_by_hand(spark):
+    """Random orders against all pairs; opposite orders with modes, one key in two modes included."""
+    import random
+    from itertools import combinations
+
+    from lockscope.plans import workloads as W
+
+    rng = random.Random(7)
+    held = {o: set(rng.sample(range(9), rng.randrange(1, 5))) for o in range(40)}
+    rows = spark.createDataFrame([(o, p) for o, ps in held.items() for p in ps], "o long, p long")
+    want: dict[int, int] = {}
+    for a, b in combinations(held, 2):
+        if held[a] & held[b]:
+            p = min(held[a] & held[b])
+            want[p] = want.get(p, 0) + 1
+    assert {r["p"]: r["n_pairs"] for r in W.first_meets(rows).collect()} == want
+    taken = {t: rng.sample([(k, m) for k in range(4) for m in "SX"], rng.randrange(1, 5)) for t in range(30)}
+    rows = spark.createDataFrame([(t, k, m, i) for t, xs in taken.items() for i, (k, m) in enumerate(xs)], "t long, k long, m string, rk int")
+    clash = lambda x, y: x[0] == y[0] and "X" in (x[1], y[1])
+    opposite = {
+        (a, b) for a, b in combinations(taken, 2)
+        if any(clash(x, v) and clash(y, u) for x, y in combinations(taken[a], 2) for u, v in combinations(taken[b], 2))
+    }
+    assert {(r["a"], r["b"]) for r in W.opposite_ranks(rows, "t", "k", "m").collect()} == opposite
+
+
 def test_mixed_order_counts(spark):
     from lockscope.plans import orm
 
