@@ -45,6 +45,7 @@ MARKS = 1 << 24  # bits that sift texts by key
 STRIP = 512  # elements of one matrix product
 BLOCK = 1024  # sets that a task compares with as many others
 BITS = 4096  # of the bitmap of a set: a bit for each remainder that some element leaves
+TAIL_EDGES = 1 << 18  # edges, 16 bytes each, that one task settles instead of further rounds
 
 
 class Bands:
@@ -322,23 +323,54 @@ def components(edges: DataFrame) -> DataFrame:
     In rounds, every node goes over to its neighbour of least hash, if that is less than its own; edges follow, and
     those within a node and repeated ones vanish, so that each round joins fewer. With the last edge, all nodes of a
     component have come to one. Rounds are written and read again: a checkpoint keeps the planner's size estimates,
-    whose product over the joins of all rounds outgrows the driver. Nodes without edges are left out.
+    whose product over the joins of all rounds outgrows the driver. Once no more than TAIL_EDGES are left, whatever their
+    number was, one task settles them. Nodes without edges are left out.
     """
     edges = X.stored(edges.where("a <> b").select(*_ordered("a", "b")).distinct())
     places = None
-    while places is None or edges.limit(1).count():
+    while True:
+        if edges.count() <= TAIL_EDGES:
+            moves = X.mapped(edges.coalesce(1), _settle, "node long, to long")
+            places = moves.withColumnRenamed("to", "place") if places is None else _moved(places, moves)
+            places = X.stored(places)
+            break
         ends = edges.select(F.col("b").alias("node"), F.col("a").alias("to")).unionByName(edges.select(F.col("a").alias("node"), F.col("a").alias("to")))
         moves = X.stored(ends.groupBy("node").agg(F.min(F.struct(F.xxhash64("to").alias("h"), "to")).alias("least")).select("node", F.col("least.to").alias("to")))
         if places is None:
             places = moves.select("node", F.col("to").alias("place"))
         else:
-            places = X.stored(places.join(moves.withColumnRenamed("node", "place"), "place", "left").select("node", F.coalesce("to", "place").alias("place")))
+            places = X.stored(_moved(places, moves))
         for c in ("a", "b"):
             edges = edges.join(moves.select(F.col("node").alias(c), F.col("to").alias(f"{c}_to")), c)
         edges = X.stored(edges.where("a_to <> b_to").select(*_ordered("a_to", "b_to")).distinct())
     return places.join(places.groupBy("place").agg(F.min("node").alias("label")), "place").select("node", "label")
 
 
+def _moved(places: DataFrame, moves: DataFrame) -> DataFrame:
+    """places (node, place) after the nodes that are places went over: moves (node, to)."""
+    return places.join(moves.withColumnRenamed("node", "place"), "place", "left").select("node", F.coalesce("to", "place").alias("place"))
+
+
+def _settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(node, to) of all nodes of edges (a, b): the least node connected with each. No more edges than TAIL_EDGES."""
+    found = list(batches)
+    if not sum(b.num_rows for b in found):
+        return
+    a, b = (np.concatenate([x.column(c).to_numpy() for x in found]) for c in ("a", "b"))
+    nodes, at = np.unique(np.r_[a, b], return_inverse=True)
+    x, y = at[: len(a)], at[len(a) :]
+    root = np.arange(len(nodes))
+    while True:
+        u, v = root[x], root[y]
+        apart = u != v
+        if not apart.any():
+            break
+        np.minimum.at(root, np.maximum(u, v)[apart], np.minimum(u, v)[apart])
+        while (root[root] != root).any():
+            root = root[root]
+    yield pa.record_batch([pa.array(nodes), pa.array(nodes[root])], names=["node", "to"])
+
+
 def _relabel(labels: DataFrame, edges: DataFrame) -> DataFrame:
     """Labels after more edges between nodes."""
     of = lambda c: labels.select(F.col("node").alias(c), F.col("label").alias(f"{c}_label"))

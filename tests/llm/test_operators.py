@@ -58,6 +58,21 @@ def test_jaccard(odd):
     assert collected(jaccard_join.link(odd[1])) == sorted(R.jaccard_components(odd[0]), key=repr)
 
 
+@pytest.mark.parametrize("tail", [0, 40, jaccard_join.TAIL_EDGES])
+def test_components_by_rounds_and_tail(spark, monkeypatch, tail):
+    monkeypatch.setattr(jaccard_join, "TAIL_EDGES", tail)
+    rng = random.Random(tail)
+    edges = [(i, i + 1) for i in range(100, 160)] + [(rng.randrange(90), rng.randrange(90)) for _ in range(60)] + [(-5, 3), (7, 7)]
+    want = {}
+    for a, b in edges:
+        if a != b:
+            joined = want.get(a, {a}) | want.get(b, {b})
+            want.update(dict.fromkeys(joined, joined))
+    got = jaccard_join.components(spark.createDataFrame(edges, "a long, b long").repartition(3))
+    assert {tuple(r) for r in got.collect()} == {(n, min(c)) for n, c in want.items()}
+    assert not jaccard_join.components(spark.createDataFrame([], "a long, b long")).collect()
+
+
 def test_jaccard_families(spark):
     rng = random.Random(5)
     base = [[f"w{rng.randrange(12)}" for _ in range(rng.randint(1, 60))] for _ in range(12)]
