@@ -7,7 +7,7 @@ from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 
-from lockscope.plans import cases, surface, template, workloads as W
+from lockscope.plans import cases, fixes, surface, template, workloads as W
 
 ACCESS = """access AS (SELECT o, p, q, row_number() OVER (PARTITION BY o ORDER BY line, p) AS rk FROM
  (SELECT l_orderkey AS o, l_partkey AS p, max(l_quantity) AS q, min(l_linenumber) AS line FROM lineitem GROUP BY 1, 2))"""
@@ -106,7 +106,12 @@ SELECT op, hit, CASE WHEN op = 'get' THEN CASE WHEN hit THEN 'key_equal' ELSE 'r
     "t04_implicit": (partial(W.write_triggers, explicit=False), f"WITH {TXN} SELECT txn, k, arg_max(event_type || ':' || event_id, (ts, event_id)) AS loc FROM t WHERE event_type = 'click' GROUP BY 1, 2"),
     "b01_table_level_count": (lambda s, d: W.funnel(s, d).where("phase = 'coarse'"), f"WITH {ACCESS} SELECT 'coarse' AS phase, count(DISTINCT o) * (count(DISTINCT o) - 1) // 2 AS n_pairs FROM access"),
 }
-TABLE |= template.TABLE | cases.TABLE
+TABLE |= template.TABLE | cases.TABLE | fixes.TABLE
+_BY_KEY = ", by_key AS (SELECT o, p, row_number() OVER (PARTITION BY o ORDER BY p) AS rk FROM access)"
+TABLE["w20_orders_by_key"] = (
+    fixes.orders_by_key,
+    f"WITH {ACCESS}{_BY_KEY} SELECT 'own order' AS config, count(*) AS n_pairs FROM ({INVERTED.format(t='o', k='p', r='access')}) UNION ALL SELECT 'by key', count(*) FROM ({INVERTED.format(t='o', k='p', r='by_key')})",
+)
 TABLE |= surface.table({
     "TXN": TXN, "ACCESS": ACCESS, "FINE": FINE, "SAME_ROW": SAME_ROW, "FEASIBLE": FEASIBLE, "CONTAINER": TABLE["m10_container_log"][1],
     "PROGRAM": TABLE["w06_program_order_pairs"][1], "FLUSH": TABLE["w06_flush_order_pairs"][1],
