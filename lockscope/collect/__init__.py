@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lockscope.plans.affine import Affine
-from lockscope.plans.solve import NEGATED
+from lockscope.plans.solve import NEGATED, Atom
 
 CONDITIONS = "trace string, pc_seq int, before_stmt_seq int, origin string, formula string"
 STATEMENTS = "trace string, txn int, seq int, template string, params array<string>, n_rows int, outcome string"
@@ -34,6 +34,8 @@ class Recorder:
         self.statements: list[list] = []
         self.cells: list[tuple] = []
         self.affine: list[Affine] = []
+        self.path: list[tuple[int, Affine | Atom]] = []  # (before which statement, condition)
+        self.given: list[tuple[int, Affine | Atom]] = []  # (statement, what a parameter stands for)
         self.fresh = 0
 
     @contextmanager
@@ -68,12 +70,15 @@ class Recorder:
         self.fresh += 1
         return self.symbol(f"fresh{self.fresh}", concrete(out))
 
-    def branch(self, formula: str, negated: str, taken: bool, atom: Affine | None = None) -> bool:
+    def branch(self, formula: str, negated: str, taken: bool, atom: Affine | Atom | None = None) -> bool:
         """What held on the way that was taken: the formula, or its negation."""
         if self.on and self.origin[-1] not in self.ignore:
             self.conditions.append((self.trace, len(self.conditions) + 1, len(self.statements) + 1, self.origin[-1], formula if taken else negated))
             if atom is not None:
-                self.affine.append(atom if taken else atom._replace(op=NEGATED[atom.op]))
+                held = atom if taken else atom._replace(op=NEGATED[atom.op])
+                self.path.append((len(self.statements) + 1, held))
+                if isinstance(held, Affine):
+                    self.affine.append(held)
         return taken
 
 
@@ -146,11 +151,20 @@ class Text:
         if not isinstance(other, (Text, str)):
             return False
         right = other.name if isinstance(other, Text) else "'" + other.replace("'", "''") + "'"
-        return self.rec.branch(f"{self.name} = {right}", f"{self.name} <> {right}", self.value == concrete(other))
+        atom = Atom(self.name, "=", other.name if isinstance(other, Text) else None, "" if isinstance(other, Text) else other, "str")
+        return self.rec.branch(f"{self.name} = {right}", f"{self.name} <> {right}", self.value == concrete(other), atom)
 
     def __ne__(self, other): return not self == other
 
 
+def stands_for(name: str, value: Any) -> Affine | Atom:
+    """The parameter equals its value: an expression over symbols, a symbol, or a constant."""
+    if isinstance(value, (Text, str)):
+        return Atom(name, "=", value.name, "", "str") if isinstance(value, Text) else Atom(name, "=", None, value, "str")
+    terms, shift = (value.terms, value.shift) if isinstance(value, Number) else ({}, Fraction(value))
+    return Affine(((name, Fraction(1)), *((v, -c) for v, c in sorted(terms.items()))), "=", shift)
+
+
 class TracedConnection:
     """The four hooks around a DB-API connection: begin or end, prepare, submit, fetch."""
 
@@ -181,6 +195,7 @@ class TracedConnection:
         seq = len(self.rec.statements) + 1
         named = [str(concrete(p)) if not isinstance(p, (Number, Text)) else p.name if isinstance(p, Text) else " + ".join([*(v if c == 1 else f"{c}*{v}" for v, c in sorted(p.terms.items())), *([str(p.shift)] if p.shift else [])]) for p in params]
         self.rec.statements.append([self.rec.trace, self.txn, seq, template, named, len(rows), "open"])
+        self.rec.given += [(seq, stands_for(f"q{seq}.p{n}", p)) for n, p in enumerate(params, 1) if p is not None]
         out = []
         for i, row in enumerate(rows, 1):
             names = [f"q{seq}.r{i}.c{j}" for j in range(1, len(row) + 1)]

@@ -4,12 +4,13 @@ from __future__ import annotations
 
 import random
 from fractions import Fraction
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from lockscope import collect
-from lockscope.collect import shop
+from lockscope.collect import shop, traces
 from lockscope.plans import phases
 from lockscope.plans.affine import Affine, Cell, solve_affine, solve_array
 from lockscope.plans.locks import Index, clash, conflict_condition, exclusive_locks, row_condition, shared_locks, whole_condition
@@ -333,6 +334,31 @@ def effort(spark: SparkSession, _: str) -> DataFrame:
     return _frame(spark, rows, "n int, verdict string").groupBy("verdict").agg(F.count("*").alias("systems"), F.sum("n").alias("atoms"))
 
 
+SHOP_INDEXES = [
+    Index("customer", "pk", "pri", True, ("id",)), Index("customer", "ux_name", "sec", True, ("name",)), Index("part", "pk", "pri", True, ("id",)),
+    Index("cart", "pk", "pri", True, ("id",)), Index("cart", "ix_customer", "sec", False, ("customer",)), Index("item", "pk", "pri", True, ("id",)), Index("item", "ix_cart", "sec", False, ("cart",)),
+]
+#: what the seven tests access, read off their code: (transaction, statement, table, write)
+SHOP_ACCESSES = [
+    ("register.1", 1, "customer", False), ("register.1", 2, "customer", True),
+    ("add1.1", 1, "cart", False), ("add1.1", 2, "cart", True), ("add1.1", 3, "cart", False), ("add1.1", 4, "part", False), ("add1.1", 5, "item", True),
+    ("add2.1", 1, "cart", False), ("add2.1", 2, "part", False), ("add2.1", 3, "item", True),
+    ("add3.1", 1, "cart", False), ("add3.1", 2, "part", False),
+    ("ship.1", 1, "item", False), ("ship.1", 1, "part", False), ("ship.1", 2, "cart", True),
+    ("payment.1", 1, "customer", False), ("payment.1", 2, "customer", True),
+    ("checkout.1", 1, "item", False), ("checkout.1", 1, "part", False), ("checkout.1", 2, "part", True), ("checkout.1", 3, "part", True),
+]
+
+
+def collected_phases(spark: SparkSession, _: str) -> DataFrame:
+    """Rows that the search leaves of the seven tests' own traces, up to coarse circles."""
+    found = traces.diagnose(spark, collect.run_suite(shop.TESTS, shop.database()), SHOP_INDEXES, sorts={("customer", "name"): "str", ("cart", "status"): "str"})
+    return reduce(DataFrame.unionByName, [found[n].agg(F.lit(n).alias("phase"), F.count("*").alias("n")) for n in ("pairs", "edges", "kept", "cycles")])
+
+
+_SHOP = f"""s(t, seq, tbl, w) AS (VALUES {", ".join(f"('{t}', {n}, '{x}', {str(w).lower()})" for t, n, x, w in SHOP_ACCESSES)}),
+e AS (SELECT x.t AS a, y.t AS b, x.seq AS sa, y.seq AS sb, x.tbl FROM s x JOIN s y ON x.tbl = y.tbl AND x.t <= y.t AND (x.w OR y.w)), g AS (SELECT DISTINCT a, b, sa, sb FROM e)"""
+
 _ids = lambda rows: _values(rows, "name, lock")
 _locks_sql = lambda write: _ids([(n, x) for n, _, k, locks in LOCK_CASES if bool(k.get("write")) == write for x in locks])
 
@@ -346,6 +372,12 @@ TABLE = {
     "m15_suite_state": (suite, "SELECT trace, 'commit' AS outcome, n::BIGINT AS n_statements, 1::BIGINT AS n_txns FROM (VALUES ('register', 2), ('add1', 5), ('add2', 3), ('add3', 2), ('ship', 2), ('payment', 2), ('checkout', 3)) v(trace, n)"),
     "m16_instances": (instances, f"WITH {NAMED} SELECT DISTINCT split_part(t, '.', 1) || '#' || k AS instance, seq FROM n, (VALUES (1), (2)) v(k)"),
     "m21_txn_cycles_k3": (three_cycles, f"WITH {EDGES}, q AS (SELECT DISTINCT a, b FROM e) SELECT x.a || '>' || x.b || '>' || y.b AS cycle FROM q x JOIN q y ON y.a = x.b JOIN q z ON z.a = x.a AND z.b = y.b WHERE x.a < y.b"),
+    "m28_collected_phases": (
+        collected_phases,
+        f"""WITH {_SHOP} SELECT 'pairs' AS phase, count(*) AS n FROM (SELECT DISTINCT a, b FROM e) UNION ALL SELECT 'edges', count(*) FROM e
+ UNION ALL SELECT 'kept', count(*) FROM s WHERE (t, seq) IN (SELECT (a, sa) FROM e UNION SELECT (b, sb) FROM e)
+ UNION ALL SELECT 'cycles', count(*) FROM g x JOIN g y ON x.a = y.a AND x.b = y.b AND y.sa < x.sa AND x.sb < y.sb WHERE x.a < x.b OR (y.sa, x.sa) <= (x.sb, y.sb)""",
+    ),
     "m22_canonical": (canonical, "WITH n(i) AS (VALUES ('a'), ('b'), ('c')), c AS (SELECT x.i AS p, y.i AS q, z.i AS r FROM n x, n y, n z WHERE NOT (x.i = y.i AND y.i = z.i)) SELECT least(p || q || r, q || r || p, r || p || q) AS circle, count(*) AS n FROM c GROUP BY 1"),
     "m23_coarse_cycles_k3": (three_circles, THREE_SQL),
     "m27_pc_cutoff": (cut_off, CUT_SQL),

@@ -64,3 +64,26 @@ def test_frames_and_counts(spark):
 def test_overhead():
     took = collect.overhead(shop.register, shop.database)
     assert set(took) == {"plain", "recorded", "uncut"} and min(took.values()) > 0
+
+
+def test_collected_traces_are_diagnosed(spark):
+    from lockscope.collect import run_suite, shop, traces
+    from lockscope.plans.cases import SHOP_INDEXES
+
+    def bump(part):
+        def test(rec, db):
+            db.begin()
+            rows = db.submit("SELECT stock FROM part WHERE id = ?", part)
+            db.submit("UPDATE part SET stock = ? WHERE id = ?", rows[0][0] - 1, part)
+            db.commit()
+
+        return test
+
+    found = traces.diagnose(spark, run_suite([("one", bump(1)), ("two", bump(2))], shop.database()), SHOP_INDEXES)
+    assert found["cycles"].count() == 3  # tables alone can't tell the two apart
+    assert {(r["api_a"], r["api_b"]) for r in found["report"].collect()} == {("one", "one"), ("two", "two")}
+
+    whole = traces.diagnose(spark, run_suite(shop.TESTS, shop.database()), SHOP_INDEXES, sorts={("customer", "name"): "str", ("cart", "status"): "str"})
+    met = {(r["api_a"], r["api_b"]) for r in whole["report"].collect()}
+    assert {("register", "register"), ("payment", "payment"), ("checkout", "checkout")} <= met
+    assert ("register", "payment") not in met and not any("add3" in m for m in met)
