@@ -10,9 +10,9 @@ few empty ones need not be filed under those, and a set with too many is filed u
 Signatures meet in the task of their hash; sets with equal signatures form a group. Groups aren't expanded into pairs.
 In rounds, every set is compared on whole sets with one hub, the member of most groups in the groups it is in (of several
 the one it shares most groups with), as long as the two aren't in one component. Groups that are still divided then make
-up families, and each family is compared within: in pairs of blocks of bounded size, by matrix products that give back
-no more than one link for each set. Bitmaps of the sets come first: families fall apart into those whose bitmaps may be of
-linked sets, and only these are compared whole. So every link between different sets is either verified or within a component in the
+up families, all groups with one hub a family: a set may be in several, and linked sets, which share a group, share one.
+Each family is compared within: in pairs of blocks of bounded size, by matrix products that give back no more than one
+link for each set. Bitmaps of the sets come first, and only those that may be of linked sets are compared whole. So every link between different sets is either verified or within a component in the
 end, and no list of pairs outgrows the sets.
 """
 
@@ -44,6 +44,8 @@ HUB_ROUNDS = 2
 MARKS = 1 << 24  # bits that sift texts by key
 STRIP = 512  # elements of one matrix product
 BLOCK = 1024  # sets that a task compares with as many others
+ELEMENTS = 1 << 19  # about as many elements in a block of sets that are compared whole
+PACK = 2048  # rows of small families that one call compares, each family by itself
 BITS = 4096  # of the bitmap of a set: a bit for each remainder that some element leaves
 TAIL_EDGES = 1 << 18  # edges, 16 bytes each, that one task settles instead of further rounds
 
@@ -405,38 +407,64 @@ def _linked(groups: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
         if links.limit(1).count():
             labels = _relabel(labels, links)
     # what is still divided: families of sets that share groups, each compared within, block by block
-    known = X.stored(divided().select("group", "key", "label"))
+    known = X.stored(_families(divided()))
     if not known.limit(1).count():
         return labels
-    families = components(known.join(known.groupBy("group").agg(F.min("key").alias("b")), "group").select(F.col("key").alias("a"), "b").distinct())
-    named = lambda found: found.select(F.col("node").alias("key"), F.col("label").alias("family")).join(known.select("key", "label").distinct(), "key")
-    placed = X.stored(_placed(named(families)))
-    near = X.stored(placed.join(sets.select("key", "bits"), "key").join(groups.select("key", "n").distinct(), "key").groupBy("family", "x", "y").applyInArrow(lambda table: _near_by_bits(table, percent), "a long, b long").distinct())
+    placed = X.stored(_placed(known))
+    near = X.stored(_packed(placed.join(sets.select("key", "bits"), "key")).applyInArrow(lambda table: _each(table, _near_by_bits, percent), "a long, b long").distinct())
     if not near.limit(1).count():
         return labels
-    placed = X.stored(_placed(named(components(near))))
+    named = components(near).select(F.col("node").alias("key"), F.col("label").alias("family")).join(known.select("key", "label", "n").distinct(), "key")
+    placed = X.stored(_placed(named, elements=ELEMENTS))
     links = X.stored(placed.select("key", "family", "x", "y").join(sets.select("key", "elements"), "key").groupBy("family", "x", "y").applyInArrow(lambda table: _block_links(table, percent), "a long, b long").distinct())
     return _relabel(labels, links) if links.limit(1).count() else labels
 
 
-def _placed(families: DataFrame, block: int = BLOCK) -> DataFrame:
-    """(key, family, x, y): where the sets of families (key, family, label) are compared.
+def _families(divided: DataFrame) -> DataFrame:
+    """(key, family, label, n) of divided groups, those with one hub a family.
+
+    Whatever hangs together by shared groups would be less rows, but grows into one family of most sets.
+    """
+    return divided.select("key", F.col("hub.key").alias("family"), "label", "n").distinct()
+
+
+def _packed(placed: DataFrame):
+    """placed grouped so that small families share a call; a pair of blocks stays together."""
+    packs = max(1, placed.count() // PACK)
+    return placed.withColumn("pack", F.pmod(F.xxhash64("family", "x", "y"), F.lit(packs))).groupBy("pack")
+
+
+def _each(table: pa.Table, compare, percent: int) -> pa.Table:
+    """compare on every pair of blocks in a table of several."""
+    table = table.sort_by([(c, "ascending") for c in ("family", "x", "y")])
+    place = [table.column(c).to_numpy() for c in ("family", "x", "y")]
+    new = np.flatnonzero(np.r_[True, np.logical_or.reduce([c[1:] != c[:-1] for c in place])])
+    return pa.concat_tables([compare(table.slice(a, b - a), percent) for a, b in zip(new, np.r_[new[1:], len(table)], strict=True)])
+
+
+def _placed(families: DataFrame, block: int = BLOCK, elements: int = 0) -> DataFrame:
+    """(key, family, label, n, x, y): where the sets of families (key, family, label, n) are compared.
+
+    Blocks hold about as many sets as block says, and no more elements than elements says, if it does, unless in one set.
 
     The component with most members in a family needs no comparison within. Its members meet the others of the family,
     those with any other label, in pairs of a block of either; others meet others in pairs of blocks of theirs, and
     within a block beside the first block of members. Work on a family grows with its size times its others, not with
     the square of its size.
     """
-    n = families.groupBy("family", "label").agg(F.count("*").alias("n"))
-    main = n.groupBy("family").agg(F.max(F.struct("n", (-F.col("label")).alias("late"))).alias("most"), F.sum("n").alias("all"))
-    blocks = lambda c: F.greatest(F.ceil(c / block), F.lit(1)).cast("int")
-    main = main.select("family", (-F.col("most.late")).alias("main"), blocks(F.col("most.n")).alias("mains"), blocks(F.col("all") - F.col("most.n")).alias("others"))
+    n = families.groupBy("family", "label").agg(F.count("*").alias("c"), F.sum("n").alias("e"))
+    main = n.groupBy("family").agg(F.max(F.struct("c", (-F.col("label")).alias("late"), "e")).alias("most"), F.sum("c").alias("all_c"), F.sum("e").alias("all_e"))
+    blocks = lambda c, e: F.greatest(F.ceil(c / block), F.ceil(e / elements) if elements else F.lit(1), F.lit(1)).cast("int")
+    main = main.select(
+        "family", (-F.col("most.late")).alias("main"), blocks(F.col("most.c"), F.col("most.e")).alias("mains"),
+        blocks(F.col("all_c") - F.col("most.c"), F.col("all_e") - F.col("most.e")).alias("others"),
+    )
     own = families.join(main, "family").withColumn("is_main", F.col("label") == F.col("main"))
     own = own.withColumn("own", F.pmod(F.xxhash64("key"), F.when(F.col("is_main"), F.col("mains")).otherwise(F.col("others"))).cast("int"))
     # blocks of members are numbered down from -1, blocks of others up from 0
     meets = F.when(F.col("is_main"), F.sequence(F.lit(0), F.col("others") - 1)).otherwise(F.array_remove(F.sequence(-F.col("mains"), F.col("others") - 1), F.col("own")))
     own = own.withColumn("own", F.when(F.col("is_main"), -1 - F.col("own")).otherwise(F.col("own"))).withColumn("other", F.explode(meets))
-    return own.select("key", "family", "label", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"))
+    return own.select("key", "family", "label", "n", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"))
 
 
 def _near_by_bits(table: pa.Table, percent: int) -> pa.Table:
