@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from lockscope.functions import conflicts, pairs_of
@@ -233,28 +233,56 @@ def lock_requests(spark: SparkSession, folder: str) -> DataFrame:
     return t.groupBy("txn", "k", mode.alias("mode")).agg(F.min("ts").alias("at"), F.min("begin").alias("begin"), F.min("finish").alias("finish"))
 
 
+def _micros(c: str) -> Column:
+    return F.unix_micros(F.col(c).cast("timestamp"))
+
+
 def waits(spark: SparkSession, folder: str) -> DataFrame:
     """A request waits for an earlier one of another open transaction on the same row, if their modes conflict.
 
     Requests meet in cells of row and time, so that only spans about the same time meet, however long the log of a row.
     """
-    micros = lambda c: F.unix_micros(F.col(c).cast("timestamp"))
     r = lock_requests(spark, folder)
-    asks = r.select("k", F.col("txn").alias("waiter"), F.col("mode").alias("wanted"), F.col("at").alias("asked"), F.col("begin").alias("waiter_begin"), micros("at").alias("_ask"))
-    holds = r.select("k", F.col("txn").alias("holder"), F.col("mode").alias("has"), F.col("at").alias("held"), F.col("begin").alias("holder_begin"), F.col("finish").alias("holder_finish"), micros("at").alias("_from"), micros("finish").alias("_to"))
+    asks = r.select("k", F.col("txn").alias("waiter"), F.col("mode").alias("wanted"), F.col("at").alias("asked"), F.col("begin").alias("waiter_begin"), _micros("at").alias("_ask"))
+    holds = r.select("k", F.col("txn").alias("holder"), F.col("mode").alias("has"), F.col("at").alias("held"), F.col("begin").alias("holder_begin"), F.col("finish").alias("holder_finish"), _micros("at").alias("_from"), _micros("finish").alias("_to"))
     met = range_join(asks, holds, ["k"], "_ask", "_from", "_to", GAP_SECONDS * 1_000_000)
     return met.where((F.col("waiter") != F.col("holder")) & (F.col("held") < F.col("asked")) & conflicts(F.col("wanted"), F.col("has"))).drop("k", "wanted", "has", "_ask", "_from", "_to")
 
 
 def wait_edges(spark: SparkSession, folder: str) -> DataFrame:
-    return waits(spark, folder).select("waiter", "holder").distinct()
+    """(waiter, holder), once each.
+
+    A pair may meet on several rows and in several modes, and pairs outgrow the log by far: they aren't shuffled to be told
+    apart. Every request carries all of its transaction, so that a meeting sees whether a lesser one of the same pair
+    counts as a wait, and then yields to it. Most pairs share one row, which masks of 64 bits tell at once.
+    """
+    r = lock_requests(spark, folder).where("k is not null").select("txn", "k", "mode", _micros("at").alias("at"), _micros("finish").alias("finish"))
+    own = Window.partitionBy("txn")
+    r = r.withColumn("all", F.collect_list(F.struct("k", "mode", "at")).over(own)).withColumn("mask", F.expr("bit_or(shiftleft(1L, cast(pmod(k, 64) as int)))").over(own))
+    # one request a row in all, and no two rows of one bit: a bit in common is then no more than a row in common
+    r = r.withColumn("plain", F.bit_count("mask") == F.size("all"))
+    asks = r.select("k", F.col("txn").alias("waiter"), F.col("mode").alias("wanted"), F.col("at").alias("asked"), F.col("all").alias("wants"), F.col("mask").alias("wants_mask"), F.col("plain").alias("wants_plain"))
+    holds = r.select("k", F.col("txn").alias("holder"), F.col("mode").alias("has"), F.col("at").alias("held"), "finish", F.col("all").alias("got"), F.col("mask").alias("got_mask"), F.col("plain").alias("got_plain"))
+    met = range_join(asks, holds, ["k"], "asked", "held", "finish", GAP_SECONDS * 1_000_000)
+    met = met.where((F.col("waiter") != F.col("holder")) & (F.col("held") < F.col("asked")) & conflicts(F.col("wanted"), F.col("has")))
+    lesser = """exists(wants, a -> a.at <= finish and exists(got, h -> h.k = a.k and h.at < a.at and (a.mode = 'X' or h.mode = 'X')
+ and struct(a.k, a.mode, h.mode) < struct(k, wanted, has)))"""
+    return met.where(f"(wants_plain and got_plain and bit_count(wants_mask & got_mask) = 1) or not {lesser}").select("waiter", "holder")
 
 
 def two_circles(spark: SparkSession, folder: str) -> DataFrame:
-    """Mutual waits where each side held before it waited."""
-    e = waits(spark, folder).select("waiter", "holder", "asked", "held")
-    ring = (F.col("x.waiter") == F.col("y.holder")) & (F.col("x.holder") == F.col("y.waiter")) & (F.col("x.waiter") < F.col("x.holder")) & (F.col("y.held") < F.col("x.asked")) & (F.col("x.held") < F.col("y.asked"))
-    return e.alias("x").join(e.alias("y"), ring).select(F.col("x.waiter").alias("a"), F.col("x.holder").alias("b")).distinct()
+    """Mutual waits where each side held before it waited.
+
+    Both sides meet on both rows at once, what one held being what the other asked for: no single wait is formed.
+    """
+    r = lock_requests(spark, folder).select("txn", "k", "mode", _micros("at").alias("at"), _micros("finish").alias("finish"))
+    held, asked = r.toDF("txn", "k_held", "has", "held", "finish"), r.drop("finish").toDF("txn", "k_asked", "wanted", "asked")
+    taken = held.join(asked, "txn").where("held < asked")
+    x = taken.select(F.col("k_held").alias("k1"), F.col("k_asked").alias("k2"), F.col("txn").alias("a"), *(F.col(c).alias(f"{c}_a") for c in ("has", "held", "wanted", "asked", "finish")))
+    y = taken.select(F.col("k_asked").alias("k1"), F.col("k_held").alias("k2"), F.col("txn").alias("b"), *(F.col(c).alias(f"{c}_b") for c in ("has", "held", "wanted", "asked", "finish")))
+    met = range_join(x, y, ["k1", "k2"], "asked_a", "held_b", "finish_b", GAP_SECONDS * 1_000_000)
+    met = met.where("a < b and held_b < asked_a and held_a < asked_b and asked_b <= finish_a")
+    return met.where(conflicts(F.col("wanted_a"), F.col("has_b")) & conflicts(F.col("wanted_b"), F.col("has_a"))).select("a", "b").distinct()
 
 
 def victims(spark: SparkSession, folder: str, policy: str, limit_seconds: int = 3600) -> DataFrame:
