@@ -12,8 +12,9 @@ In rounds, every set is compared on whole sets with one hub, the member of most
 the one it shares most groups with), as long as the two aren't in one component. Groups that are still divided then make
 up families, all groups with one hub a family: a set may be in several, and linked sets, which share a group, share one.
 Each family is compared within: in pairs of blocks of bounded size, by matrix products that give back no more than one
-link for each set. Bitmaps of the sets come first, and only those that may be of linked sets are compared whole. So every link between different sets is either verified or within a component in the
-end, and no list of pairs outgrows the sets.
+link for each set. Sketches of the sets come first, here and with hubs, and only sets whose sketches may be of linked ones
+are compared whole. So every link between different sets is either verified or within a component in the end, and no list
+of pairs outgrows the sets.
 """
 
 from __future__ import annotations
@@ -46,7 +47,7 @@ STRIP = 512  # elements of one matrix product
 BLOCK = 1024  # sets that a task compares with as many others
 ELEMENTS = 1 << 19  # about as many elements in a block of sets that are compared whole
 PACK = 2048  # rows of small families that one call compares, each family by itself
-BITS = 4096  # of the bitmap of a set: a bit for each remainder that some element leaves
+BITS_EACH, LEAST_BITS = 2, 64  # a sketch has the least power of two of bits that is no less than either, for each element and in all
 TAIL_EDGES = 1 << 18  # edges, 16 bytes each, that one task settles instead of further rounds
 
 
@@ -284,10 +285,29 @@ def _sifted(rows: DataFrame, keys: DataFrame) -> DataFrame:
     return X.mapped(rows, sift, rows.schema)
 
 
-def _bitmaps(h: np.ndarray, sizes: np.ndarray) -> list[bytes]:
-    out = np.zeros((len(sizes), BITS), dtype=bool)
-    out[np.repeat(np.arange(len(sizes)), sizes), (mix(h + U64(13)) % U64(BITS)).astype(np.int64)] = True
-    return [x.tobytes() for x in np.packbits(out, axis=1)]
+def _sketches(h: np.ndarray, sizes: np.ndarray) -> list[bytes]:
+    """Of each set a bit for each remainder of its elements' hashes, set if an odd number of elements leave it.
+
+    An element more or less turns one bit, so that two sets differ in at least as many elements as sketches of one width
+    do in bits. Widths grow with the set, and parity doesn't fill up: unlike sets of any size have unlike sketches. They
+    are powers of two, so that the two halves of a sketch, added bit by bit, are the sketch of half the width.
+    """
+    least = np.maximum(BITS_EACH * sizes.astype(np.int64), LEAST_BITS)
+    width = np.int64(1) << np.ceil(np.log2(least)).astype(np.int64)
+    first = np.r_[0, np.cumsum(width)]
+    bit = (mix(h + U64(13)) & np.repeat(width - 1, sizes).astype(np.uint64)).astype(np.int64) + np.repeat(first[:-1], sizes)
+    packed = np.packbits((np.bincount(bit, minlength=int(first[-1])) & 1).astype(np.uint8)).tobytes()
+    return [packed[i >> 3 : j >> 3] for i, j in zip(first[:-1].tolist(), first[1:].tolist(), strict=True)]
+
+
+def _unlike(x: bytes, y: bytes) -> int:
+    """In how many bits two sketches differ, in the width of the narrower."""
+    if len(x) < len(y):
+        x, y = y, x
+    wide = int.from_bytes(x, "little")
+    for half in (4 * len(x) >> i for i in range((len(x) // len(y)).bit_length() - 1)):
+        wide = (wide >> half) ^ (wide & ((1 << half) - 1))
+    return (wide ^ int.from_bytes(y, "little")).bit_count()
 
 
 def _sets_of(docs: DataFrame, keys: DataFrame, width: int) -> DataFrame:
@@ -298,14 +318,29 @@ def _sets_of(docs: DataFrame, keys: DataFrame, width: int) -> DataFrame:
             for rows, data, offsets in chunks(b, "text"):
                 _, h, sizes = shingle_sets(data, offsets, width)
                 elements = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(sizes)].astype(np.int32)), pa.array(h.view(np.int64)))
-                yield pa.record_batch([b.column("key")[rows], elements, pa.array(_bitmaps(h, sizes), type=pa.binary())], names=["key", "elements", "bits"])
+                yield pa.record_batch([b.column("key")[rows], elements, pa.array(_sketches(h, sizes), type=pa.binary())], names=["key", "elements", "bits"])
 
     some = _sifted(docs.select("key", "text"), keys).join(keys.hint("shuffle_hash"), "key", "left_semi")
     return X.mapped(some.dropDuplicates(["key"]), run, "key long, elements array<long>, bits binary")
 
 
+def _likely(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Those pairs (a, b) that sketches don't rule out."""
+    sets = _sifted(sets.select("key", F.size("elements").alias("n"), "bits"), pairs.select(F.explode(F.array("a", "b")).alias("key")))
+    of = lambda c: sets.select(F.col("key").alias(c), F.col("n").alias(f"n_{c}"), F.col("bits").alias(f"bits_{c}"))
+
+    def sift(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            unlike = np.array([_unlike(x, y) for x, y in zip(b.column("bits_a").to_pylist(), b.column("bits_b").to_pylist(), strict=True)], dtype=np.int64)
+            both = b.column("n_a").to_numpy().astype(np.int64) + b.column("n_b").to_numpy()
+            yield b.select(["a", "b"]).filter(pa.array(unlike * (100 + percent) <= both * (100 - percent)))
+
+    return X.mapped(pairs.join(of("b"), "b").join(of("a"), "a"), sift, "a long, b long")
+
+
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Those pairs (a, b) whose sets are similar enough."""
+    """Those pairs (a, b) whose sets are similar enough. Sets go whole only where their sketches may be of such."""
+    pairs = X.stored(_likely(pairs, sets, percent))
     sets = _sifted(sets.select("key", "elements"), pairs.select(F.explode(F.array("a", "b")).alias("key")))
     left = sets.select(F.col("key").alias("a"), F.col("elements").alias("x"))
     right = sets.select(F.col("key").alias("b"), F.col("elements").alias("y"))
@@ -411,12 +446,13 @@ def _linked(groups: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     if not known.limit(1).count():
         return labels
     placed = X.stored(_placed(known))
-    near = X.stored(_packed(placed.join(sets.select("key", "bits"), "key")).applyInArrow(lambda table: _each(table, _near_by_bits, percent), "a long, b long").distinct())
+    near = X.stored(_packed(placed.join(sets.select("key", "bits"), "key")).applyInArrow(lambda table: _each(table, _near_by_sketch, percent), "a long, b long").distinct())
     if not near.limit(1).count():
         return labels
-    named = components(near).select(F.col("node").alias("key"), F.col("label").alias("family")).join(known.select("key", "label", "n").distinct(), "key")
+    named = X.stored(components(near).select(F.col("node").alias("key"), F.col("label").alias("family")).join(known.select("key", "label", "n").distinct(), "key"))
     placed = X.stored(_placed(named, elements=ELEMENTS))
-    links = X.stored(placed.select("key", "family", "x", "y").join(sets.select("key", "elements"), "key").groupBy("family", "x", "y").applyInArrow(lambda table: _block_links(table, percent), "a long, b long").distinct())
+    whole = _sifted(sets.select("key", "elements"), named.select("key"))
+    links = X.stored(placed.select("key", "family", "x", "y").join(whole, "key").groupBy("family", "x", "y").applyInArrow(lambda table: _block_links(table, percent), "a long, b long").distinct())
     return _relabel(labels, links) if links.limit(1).count() else labels
 
 
@@ -467,27 +503,38 @@ def _placed(families: DataFrame, block: int = BLOCK, elements: int = 0) -> DataF
     return own.select("key", "family", "label", "n", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"))
 
 
-def _near_by_bits(table: pa.Table, percent: int) -> pa.Table:
+def _near_by_sketch(table: pa.Table, percent: int) -> pa.Table:
     """Sets of a pair of blocks that may be linked, though of different components so far, as stars over a component each.
 
-    Two sets differ in at least as many elements as their bitmaps do in bits. Where that is more than linked sets of
-    their sizes can differ in, they aren't linked. A bitmap is a small part of a set, and what it leaves decides which
-    sets are compared whole.
+    Two sets differ in at least as many elements as their sketches do in bits. Where that is more than linked sets of
+    their sizes can differ in, they aren't linked. A sketch is a small part of a set, and what it leaves decides which
+    sets are compared whole. Sketches of one width are compared with those of their width and above, folded to theirs.
     """
     table = table.combine_chunks()
     keys, label, sizes = (table.column(c).to_numpy() for c in ("key", "label", "n"))
-    n = len(keys)
-    bits = np.unpackbits(np.frombuffer(b"".join(table.column("bits").to_pylist()), dtype=np.uint8).reshape(n, BITS // 8), axis=1)
-    count = bits.sum(axis=1, dtype=np.int64)
-    common = np.zeros((n, n), dtype=np.float32)
-    for at in range(0, BITS, STRIP):
-        part = bits[:, at : at + STRIP].astype(np.float32)
-        common += part @ part.T
-    linked = np.empty((n, n), dtype=bool)
-    for i in range(n):
-        apart = count[i] + count - 2 * common[i].astype(np.int64)
-        linked[i] = (apart * (100 + percent) <= (sizes[i] + sizes.astype(np.int64)) * (100 - percent)) & (label != label[i])
-    return _stars(keys, linked)
+    sizes = sizes.astype(np.int64)
+    sketch = table.column("bits").to_pylist()
+    width = np.array([len(x) for x in sketch])
+    linked = np.zeros((len(keys), len(keys)), dtype=bool)
+    widths = np.unique(width)
+    rows = {w: np.flatnonzero(width == w) for w in widths}
+    for i, w in enumerate(widths):
+        own = rows[w]
+        x = np.frombuffer(b"".join(sketch[k] for k in own), dtype=np.uint8).reshape(len(own), w)
+        for v in widths[i:]:
+            other = rows[v]
+            if 100 * sizes[own].max() < percent * sizes[other].min():
+                continue
+            y = x if v == w else np.bitwise_xor.reduce(np.frombuffer(b"".join(sketch[k] for k in other), dtype=np.uint8).reshape(len(other), v // w, w), axis=1)
+            common = np.zeros((len(own), len(other)), dtype=np.float32)
+            for at in range(0, w, STRIP // 8):
+                left, right = (np.unpackbits(z[:, at : at + STRIP // 8], axis=1).astype(np.float32) for z in (x, y))
+                common += left @ right.T
+            held = np.bitwise_count(x).sum(axis=1, dtype=np.int64), np.bitwise_count(y).sum(axis=1, dtype=np.int64)
+            for k, r in enumerate(own):
+                apart = held[0][k] + held[1] - 2 * common[k].astype(np.int64)
+                linked[r, other] = (apart * (100 + percent) <= (sizes[r] + sizes[other]) * (100 - percent)) & (label[r] != label[other])
+    return _stars(keys, linked | linked.T)
 
 
 def _block_links(table: pa.Table, percent: int) -> pa.Table:
