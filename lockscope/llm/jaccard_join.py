@@ -36,7 +36,8 @@ BAND_RATIO = 1.4
 #: similarity parts hold fewer elements, and more of them are spare.
 SLACK, SLACK_BELOW, SPARE_BELOW = 1.06, 1.15, 85
 LAYOUTS = 8
-FLUSH_BYTES = 12 << 20
+#: A task signs about so much text at once, and hands signatures on after about so much: they take two to three times its bytes, and copies of them on the way more.
+SIGN_BYTES, FLUSH_BYTES = 1 << 18, 4 << 20
 
 _SETS = ("i8", "i4", "u8", "u8")  # key, size, two halves of the set's digest
 _SIGNED = ("u8", "i8")  # signature, key
@@ -203,7 +204,7 @@ def _candidates(docs: DataFrame, width: int, percent: int, parts: int) -> DataFr
 
         for b in batches:
             keys = b.column("key").to_numpy()
-            for rows, data, offsets in chunks(b, "text"):
+            for rows, data, offsets in chunks(b, "text", SIGN_BYTES):
                 row, h, sizes = shingle_sets(data, offsets, width)
                 d1, d2 = _set_digests(row, h, sizes)
                 key = keys[rows]
