@@ -22,3 +22,16 @@ def test_rewrites():
         if fix != "f2":
             once = rewrite(fixes.PATTERNS[next(c[4] for c in fixes.CASES if c[5] == fix)])
             assert rewrite(once) == once
+
+
+def test_verdicts_by_line(spark):
+    """Every order line is a case's pair of keys; point accesses close a circle on one key only."""
+    folder = "/root/testdata/sf0.001"
+    df = fixes.TABLE["f_all_rewrites"][0](spark, folder)
+    assert any(f.endswith("lineitem.parquet") for f in df.inputFiles())
+    rows = df.collect()
+    n_lines = spark.read.parquet(f"{folder}/lineitem.parquet").count()
+    met = {d: sum(r["n_lines"] for r in rows if r["case"] == d and r["before"]) for d, *_ in fixes.CASES}
+    assert all(sum(r["n_lines"] for r in rows if r["case"] == d) == n_lines for d in met)
+    assert met["d1"] == n_lines and 0 < met["d14"] == met["d17"] < n_lines
+    assert {r["case"] for r in rows if r["after"]} == {"d5", "d6", "d10"}
